@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from motifloom.llm import exact_dedup
+from motifloom.llm import exact_dedup, packing
 
 QUERIES = {
+    "op2_packing": packing.op2_packing,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
 
