@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from motifloom.llm import exact_dedup, packing, simhash_dedup, substring_dedup
+from motifloom.llm import exact_dedup, language_id, packing, simhash_dedup, substring_dedup
 
 QUERIES = {
+    "op5_language_id": language_id.op5_language_id,
     "op9_substring_dedup": substring_dedup.op9_substring_dedup,
     "op7_simhash_dedup": simhash_dedup.op7_simhash_dedup,
     "op2_packing": packing.op2_packing,
