@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from motifloom.llm import exact_dedup, language_id, packing, simhash_dedup, substring_dedup
+from motifloom.llm import exact_dedup, language_id, packing, simhash_dedup, substring_dedup, suffix_tree_lm
 
 QUERIES = {
+    "op3_suffix_tree_lm": suffix_tree_lm.op3_suffix_tree_lm,
     "op5_language_id": language_id.op5_language_id,
     "op9_substring_dedup": substring_dedup.op9_substring_dedup,
     "op7_simhash_dedup": simhash_dedup.op7_simhash_dedup,
