@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
 from motifloom.llm.common import documents
-from motifloom.llm.tokens import ChunkEncoder
+from motifloom.llm.tokens import TextEncoder
 
 LENGTH, END, MAX_OPEN = 2048, 1, 4096
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -105,7 +105,7 @@ def pack(docs: DataFrame, length: int = LENGTH, end_id: int = END, tokenizer_pat
     """One row per piece; ``with_ids`` adds the piece's ids as an array."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, packer, end = ChunkEncoder(tokenizer_path), Packer(length), int(end_id).to_bytes(4, "little")
+        encoder, packer, end = TextEncoder(tokenizer_path), Packer(length), int(end_id).to_bytes(4, "little")
         base, number, rows = TaskContext.get().partitionId() << 40, 0, []
 
         def emit(sequence):

@@ -1,26 +1,19 @@
-"""Byte-level BPE ids of whole texts, by the public tokenizer file, with a cache of space-led chunks.
+"""Byte-level BPE ids of whole texts, from the public tokenizer file.
 
-A text is cut at single spaces. The pre-tokenizer of a byte-level BPE binds a space to what follows it, so
-the ids of " chunk" do not depend on its neighbours as long as the chunk neither begins nor ends with white
-space; chunks for which that does not hold are glued to their neighbours until it does. Ids of a chunk are
-looked up in a bounded cache, so the tokenizer itself runs once per distinct chunk and worker.
+The vocabulary and the special tokens are read from the tokenizer's JSON file; the ids of a byte-level BPE whose ids follow
+the order of its merges are those that merging by id gives, so the faster of the two public libraries can do it.
+Tests compare the ids with the other library's on the same file.
 """
 
 from __future__ import annotations
 
-import os
-from array import array
+import json
 from functools import lru_cache
 
-CACHE_ENTRIES = 400_000
+import numpy as np
 
-
-@lru_cache(maxsize=2)
-def tokenizer(path: str):
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    from tokenizers import Tokenizer
-
-    return Tokenizer.from_file(path)
+#: Fixed value: the pre-tokenizer's pattern of this vocabulary.
+PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 
 def default_path() -> str:
@@ -29,41 +22,40 @@ def default_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
-def chunks(text: str) -> list[str]:
-    """Pieces of ``text``, all but the first led by a space, whose ids concatenate to those of the text."""
-    parts = text.split(" ")
-    if all(p and not p[0].isspace() and not p[-1].isspace() for p in parts):
-        return [parts[0], *[" " + p for p in parts[1:]]]
-    out = [parts[0]]
-    for left, part in zip(parts, parts[1:]):
-        if left and part and not left[-1].isspace() and not part[0].isspace():
-            out.append(" " + part)
-        else:
-            out[-1] += " " + part
-    return out
+def printable_bytes() -> dict[str, int]:
+    """The character that stands for each byte in the vocabulary: itself if printable, else the next free one from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    table, spare = {chr(b): b for b in plain}, 256
+    for b in range(256):
+        if b not in plain:
+            table[chr(spare)] = b
+            spare += 1
+    return table
+
 
+@lru_cache(maxsize=2)
+def encoding(path: str):
+    import tiktoken
+
+    with open(path, encoding="utf-8") as file:
+        described = json.load(file)
+    special = {t["content"]: t["id"] for t in described.get("added_tokens", []) if t.get("special")}
+    table = printable_bytes()
+    ranks = {bytes(table[c] for c in token): i for token, i in described["model"]["vocab"].items() if token not in special}
+    return tiktoken.Encoding("file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
-class ChunkEncoder:
-    """Ids as little-endian unsigned 32-bit bytes; the cache is emptied when it is full."""
 
-    def __init__(self, path: str | None = None, entries: int = CACHE_ENTRIES):
-        self.model, self.cache, self.entries = tokenizer(path or default_path()), {}, entries
+class TextEncoder:
+    """Ids as little-endian unsigned 32-bit bytes."""
+
+    def __init__(self, path: str | None = None):
+        self.model = encoding(path or default_path())
+        self.special = self.model.special_tokens_set
 
     def encode(self, text: str) -> bytes:
         if not text:
             return b""
-        found, parts = self.cache, chunks(text)
-        try:
-            return b"".join(map(found.__getitem__, parts))
-        except KeyError:
-            pass
-        missing = list({p for p in parts if p not in found})
-        fresh = {p: array("I", e.ids).tobytes() for p, e in zip(missing, self.model.encode_batch(missing, add_special_tokens=False))}
-        if len(found) + len(fresh) > self.entries:
-            found.clear()
-            return b"".join(fresh[p] if p in fresh else self._one(p) for p in parts)
-        found.update(fresh)
-        return b"".join(map(found.__getitem__, parts))
-
-    def _one(self, part: str) -> bytes:
-        return array("I", self.model.encode(part, add_special_tokens=False).ids).tobytes()
+        return self.model.encode_to_numpy(text, allowed_special=self.special).astype("<u4", copy=False).tobytes()
+
+    def ids(self, text: str) -> np.ndarray:
+        return np.frombuffer(self.encode(text), "<u4")

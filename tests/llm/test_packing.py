@@ -3,14 +3,19 @@
 import zlib
 
 import numpy as np
+import pyarrow.parquet as pq
 from motifloom.llm import packing, tokens
+from tokenizers import Tokenizer
+
+
+LIBRARY = Tokenizer.from_file(tokens.default_path())
 
 
 def expected(text):
-    return [*tokens.tokenizer(tokens.default_path()).encode(text or "", add_special_tokens=False).ids, 1]
+    return [*LIBRARY.encode(text or "", add_special_tokens=False).ids, 1]
 
 
-TEXTS = ["", None, "one", "Two  spaces and\ttab \n line ", " lead", "x" * 50, "naïve café — dash " * 30, "word " * 3000, "a b   c", "it's 12,345.6  !!"]
+TEXTS = ["", None, "one", "Two  spaces and\ttab \n line ", " lead", "x" * 50, "naïve café — dash " * 30, "word " * 3000, "a b   c", "it's 12,345.6  !!", "\u2028a\u00a0b\u3000 \x1cc\x85", "x<|endoftext|> y", "日本語 テキスト 🎉🎉", "\r\n\r\n", "١٢٣ ½ ²"]
 
 
 def test_every_id_in_one_piece_and_no_padding(spark):
@@ -65,3 +70,10 @@ def test_too_many_open_windows_are_flushed():
         got += list(packer.add(k, bytes(4 * 33)))
     got += list(packer.flush())
     assert sum(len(p[2]) // 4 for s in got for p in s) == 50 * 33
+
+
+def test_ids_equal_the_other_librarys():
+    encoder = tokens.TextEncoder()
+    texts = TEXTS + pq.read_table("/root/testdata/sf0.001/documents.parquet", columns=["text"])["text"].to_pylist()
+    for t in texts:
+        assert encoder.ids(t or "").tolist() == expected(t)[:-1], t
