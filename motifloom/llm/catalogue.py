@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from motifloom.llm import decontamination, exact_dedup, language_id, packing, simhash_dedup, substring_dedup, suffix_tree_lm
+from motifloom.llm import decontamination, exact_dedup, language_id, line_dedup, packing, simhash_dedup, substring_dedup, suffix_tree_lm
 
 QUERIES = {
+    "op6_line_dedup": line_dedup.op6_line_dedup,
     "op1_decontamination": decontamination.op1_decontamination,
     "op3_suffix_tree_lm": suffix_tree_lm.op3_suffix_tree_lm,
     "op5_language_id": language_id.op5_language_id,
