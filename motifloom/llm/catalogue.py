@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from motifloom.llm import decontamination, exact_dedup, language_id, line_dedup, packing, pii, simhash_dedup, substring_dedup, suffix_tree_lm
+from motifloom.llm import decontamination, exact_dedup, language_id, line_dedup, packing, pii, simhash_dedup, substring_dedup, suffix_tree_lm, token_counts
 
 QUERIES = {
+    "op4_token_counts": token_counts.op4_token_counts,
     "op8_pii": pii.op8_pii,
     "op6_line_dedup": line_dedup.op6_line_dedup,
     "op1_decontamination": decontamination.op1_decontamination,
