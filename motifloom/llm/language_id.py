@@ -108,6 +108,32 @@ def learn(labelled: DataFrame, depth: int = DEPTH, sample: int = SAMPLE) -> Tree
     return Trees(langs, lang, table["key"].to_numpy().view(np.uint64), table["n"].to_numpy(), depth)
 
 
+def predict(trees: Trees, column: pa.Array, lettered: np.ndarray) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(language, share, bits per byte) of every text of a column."""
+    table, n = byte_table(), len(column)
+    w = words(column, table)
+    at, inverse = C.distinct(w)
+    symbols, offset = C.flatten(w.buffer, w.start[at], w.end[at], table)
+    key, where = np.unique(C.keys(symbols, offset, trees.depth), return_inverse=True)
+    bits = trees.bits(key)
+    size = w.end[at] - w.start[at] + 1
+    first = np.cumsum(size) - size
+    total = np.zeros((n, len(trees.langs)))
+    for k in range(len(trees.langs)):
+        per_word = np.add.reduceat(bits[where, k], first) if len(at) else np.empty(0)
+        total[:, k] = np.bincount(w.row, per_word[inverse], minlength=n)
+    best = np.argmin(total, axis=1)
+    least = total[np.arange(n), best]
+    share = 1 / np.exp2(np.maximum(least[:, None] - total, -1000)).sum(axis=1)
+    length = np.bincount(w.row, (w.end - w.start) + 1, minlength=n)
+    names = [trees.langs[i] if ok else UNKNOWN for i, ok in zip(best, lettered)]
+    return names, np.where(lettered, share, 0.0), least / np.maximum(length, 1)
+
+
+def has_letter(text: Column) -> Column:
+    return F.coalesce(text.rlike(r"\p{L}"), F.lit(False))
+
+
 def identify(docs: DataFrame, trees: Trees | None) -> DataFrame:
     """doc_id, lang_pred, score and code_bits (the winner's bits per byte) of every document."""
     if trees is None:
@@ -115,30 +141,26 @@ def identify(docs: DataFrame, trees: Trees | None) -> DataFrame:
     model = docs.sparkSession.sparkContext.broadcast(trees)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trees, table = model.value, byte_table()
         for b in (part for batch in batches for part in slices(batch, 1, BATCH_BYTES)):
-            w = words(b.column(1), table)
-            at, inverse = C.distinct(w)
-            symbols, offset = C.flatten(w.buffer, w.start[at], w.end[at], table)
-            key, where = np.unique(C.keys(symbols, offset, trees.depth), return_inverse=True)
-            bits = trees.bits(key)
-            size = w.end[at] - w.start[at] + 1
-            first = np.cumsum(size) - size
-            total = np.zeros((b.num_rows, len(trees.langs)))
-            for k in range(len(trees.langs)):
-                per_word = np.add.reduceat(bits[where, k], first) if len(at) else np.empty(0)
-                total[:, k] = np.bincount(w.row, per_word[inverse], minlength=b.num_rows)
-            best = np.argmin(total, axis=1)
-            least = total[np.arange(b.num_rows), best]
-            share = 1 / np.exp2(np.maximum(least[:, None] - total, -1000)).sum(axis=1)
-            size = np.bincount(w.row, (w.end - w.start) + 1, minlength=b.num_rows)
-            lettered = b.column(2).to_numpy(zero_copy_only=False)
-            pred = [trees.langs[i] if ok else UNKNOWN for i, ok in zip(best, lettered)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(pred), pa.array(np.where(lettered, share, 0.0)), pa.array(least / np.maximum(size, 1))], names=["doc_id", "lang_pred", "score", "code_bits"])
-
-    lettered = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
+            names, share, bits = predict(model.value, b.column(1), b.column(2).to_numpy(zero_copy_only=False))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(names, pa.string()), pa.array(share), pa.array(bits)], names=["doc_id", "lang_pred", "score", "code_bits"])
+
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text", lettered.alias("lettered")).mapInArrow(run, f"doc_id {kind}, lang_pred string, score double, code_bits double")
+    return docs.select("doc_id", "text", has_letter(F.col("text")).alias("lettered")).mapInArrow(run, f"doc_id {kind}, lang_pred string, score double, code_bits double")
+
+
+def keep_identified(docs: DataFrame, trees: Trees | None, least: float = 0.5) -> DataFrame:
+    """``docs`` without those whose language is unknown or has a score below ``least``; all columns stay."""
+    if trees is None:
+        return docs.limit(0)
+    model, at = docs.sparkSession.sparkContext.broadcast(trees), docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for batch in batches for part in slices(batch, at, BATCH_BYTES)):
+            names, share, _ = predict(model.value, b.column(at), np.ones(b.num_rows, dtype=bool))
+            yield b.filter(pa.array(share >= least))
+
+    return docs.filter(has_letter(F.col("text"))).mapInArrow(run, docs.schema)
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
