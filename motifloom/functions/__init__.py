@@ -1 +1 @@
-"""See the package README for the role of this layer."""
+"""Column functions: bit sequences and pattern containment."""

@@ -1 +1 @@
-"""See the package README for the role of this layer."""
+"""Operators: bit index, error models, miners, non-triviality, ranking, baselines."""
