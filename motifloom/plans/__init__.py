@@ -1 +1 @@
-"""See the package README for the role of this layer."""
+"""Query plans: workloads, named queries, their SQL, and literal definitions."""

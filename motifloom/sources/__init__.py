@@ -1 +1 @@
-"""See the package README for the role of this layer."""
+"""Tables and the sequences made of them."""
