@@ -55,3 +55,21 @@ def repeated(places: DataFrame) -> DataFrame:
     """Occurrences of patterns that occur twice or more."""
     often = places.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("pattern")
     return places.join(often, "pattern", "left_semi").select("seq_id", "start", "pattern")
+
+
+def tolerant_itemsets(tx: DataFrame, size: int, missing: int, min_support: int) -> DataFrame:
+    """(items, support): sets of ``size`` items of which at least size - missing are in each of ``min_support`` transactions (tx, item).
+
+    Sets grow by a larger item a level. With a tolerance, support does not fall with growth below the level
+    where it starts to bind, so sets are pruned only from missing + 1 items on. Item names hold no comma.
+    """
+    items = tx.select("item").distinct()
+    held = tx.groupBy("tx").agg(F.collect_set("item").alias("held"))  # bounded by the number of items
+    level = items.select(F.array("item").alias("set"))
+    for n in range(2, size + 1):
+        level = level.join(F.broadcast(items), F.element_at("set", -1) < F.col("item")).select(F.concat("set", F.array("item")).alias("set"))
+        if n > missing + 1:
+            hits = held.join(F.broadcast(level), F.size(F.array_intersect("held", "set")) >= n - missing)
+            level = hits.groupBy("set").agg(F.count(F.lit(1)).alias("support")).filter(F.col("support") >= min_support)
+            level = level if n == size else level.select("set")
+    return level.select(F.array_join("set", ",").alias("items"), "support")

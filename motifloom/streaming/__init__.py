@@ -1 +1 @@
-"""See the package README for the role of this layer."""
+"""Structured Streaming: watched patterns and windowed item counts."""

@@ -4,6 +4,7 @@ import os
 
 import duckdb
 import pytest
+from motifloom.plans import more_queries  # noqa: F401
 from motifloom.plans import queries as plans
 
 SF = "/root/testdata/sf0.001"
