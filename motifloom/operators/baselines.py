@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from motifloom.operators.positions import durable
+
 
 def repeats_by_position_pairs(seq: DataFrame, max_len: int) -> DataFrame:
     """pattern, pattern_len, freq of parts that occur twice or more, from the matrix of equal position pairs.
@@ -73,3 +75,49 @@ def tolerant_itemsets(tx: DataFrame, size: int, missing: int, min_support: int)
             level = hits.groupBy("set").agg(F.count(F.lit(1)).alias("support")).filter(F.col("support") >= min_support)
             level = level if n == size else level.select("set")
     return level.select(F.array_join("set", ",").alias("items"), "support")
+
+
+def closed_itemsets(tx: DataFrame, k: int, min_len: int, max_len: int, min_support: int) -> DataFrame:
+    """(items, support): the k best-supported closed itemsets of at least ``min_len`` items; the threshold rises to the k-th support.
+
+    Level-wise over (tx, item); a set is closed if no set one item larger has its support, so one level more than wanted is counted.
+    """
+    items = tx.select("item").distinct()
+    held = tx.groupBy("tx").agg(F.collect_set("item").alias("held"))
+    level, all_sets, threshold = items.select(F.array("item").alias("set")), None, min_support
+    for n in range(1, max_len + 2):
+        counted = held.join(F.broadcast(level), F.size(F.array_intersect("held", "set")) == n).groupBy("set").agg(F.count(F.lit(1)).alias("support"))
+        counted = durable(counted.filter(F.col("support") >= threshold))
+        all_sets = counted if all_sets is None else all_sets.unionByName(counted)
+        if n > min_len:  # sets of the length below are now known to be closed or not
+            best = closed(all_sets).filter((F.size("set") >= min_len) & (F.size("set") < n)).orderBy(F.desc("support")).limit(k).agg(F.count(F.lit(1)).alias("n"), F.min("support").alias("s")).first()
+            threshold = max(threshold, best.s) if best.n == k else threshold
+        level = counted.join(F.broadcast(items), F.element_at("set", -1) < F.col("item")).select(F.concat("set", F.array("item")).alias("set"))
+    done = closed(all_sets).filter(F.size("set").between(min_len, max_len))
+    named = done.select(F.array_join("set", ",").alias("items"), "support")
+    return named.orderBy(F.desc("support"), "items").limit(k)
+
+
+def closed(sets: DataFrame) -> DataFrame:
+    smaller = sets.select("support", F.explode(F.transform("set", lambda x: F.array_except(F.col("set"), F.array(x)))).alias("set")).distinct()
+    return sets.join(smaller, ["support", "set"], "left_anti")
+
+
+def closed_sequences(seq: DataFrame, k: int, min_len: int, max_len: int) -> DataFrame:
+    """(pattern, support): the k best-supported closed subsequences (gaps allowed) of at least ``min_len`` items, by prefix projection.
+
+    Support counts sequences. A projected row is the first place behind which a sequence can go on; a pattern is closed if no pattern
+    one item longer that holds it has its support. One-character items.
+    """
+    first = seq.groupBy("seq_id", "item").agg(F.min("pos").alias("at")).select("seq_id", F.col("item").alias("pattern"), "at")
+    rows, out = first, None
+    for n in range(1, max_len + 2):
+        counted = durable(rows.groupBy("pattern").agg(F.count(F.lit(1)).alias("support")).filter("support > 1"))
+        out = counted if out is None else out.unionByName(counted)
+        kept = rows.join(counted.select("pattern"), "pattern", "left_semi")
+        grown = kept.join(seq.select("seq_id", "pos", "item"), "seq_id").filter("pos > at")
+        rows = durable(grown.groupBy("seq_id", F.concat("pattern", "item").alias("pattern")).agg(F.min("pos").alias("at")))
+    n = F.length("pattern")
+    parts = out.filter(n > 1).select("support", F.explode(F.transform(F.sequence(F.lit(1), n), lambda i: F.concat(F.substring("pattern", F.lit(1), i - 1), F.substring("pattern", i + 1, n)))).alias("pattern")).distinct()
+    done = out.join(parts, ["support", "pattern"], "left_anti").filter(F.length("pattern").between(min_len, max_len))
+    return done.orderBy(F.desc("support"), F.desc(F.length("pattern")), "pattern").limit(k).select("pattern", "support")

@@ -36,11 +36,17 @@ def marks(items: list) -> dict:
 
 
 class Local:
-    """Expander over one sequence; ``owned`` first positions count as starts. States of live patterns are kept."""
+    """Expander over one sequence; ``owned`` first positions count as starts. States of live patterns are kept.
 
-    def __init__(self, items: list, model: ErrorModel, alphabet: Iterable | None = None, owned: int | None = None):
+    ``item_cap``, a least frequency, leaves out items that cannot be in a pattern that frequent (off where candidates are compared).
+    """
+
+    def __init__(self, items: list, model: ErrorModel, alphabet: Iterable | None = None, owned: int | None = None, item_cap: int = 0):
         self.model, self.at = model, marks(items) if items else {}
         self.alphabet = sorted(alphabet if alphabet is not None else self.at)
+        if item_cap and model.kind == "insertion":
+            # One occurrence of an item ends at most tolerance + 1 starts, so rarer items are in no frequent pattern.
+            self.alphabet = [x for x in self.alphabet if (model.tolerance + 1) * self.at.get(x, 0).bit_count() >= item_cap]
         self.valid = (1 << len(items)) - 1
         self.owned = (1 << (len(items) if owned is None else owned)) - 1
         self.states: dict[Pattern, tuple] = {}

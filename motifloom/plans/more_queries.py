@@ -10,7 +10,7 @@ from motifloom.operators.errors import ErrorModel
 from motifloom.plans import oracle as O
 from motifloom.plans import workloads as W
 from motifloom.plans.queries import INS, L, MAX_LEN, MIN_FREQ, PLANTED, all_patterns, query, sql_repeating
-from motifloom.operators import baselines, ranking
+from motifloom.operators import baselines, gapjoin, metrics, ranking
 from motifloom.sources import sequences as S
 from motifloom.sources.tables import load
 
@@ -129,3 +129,50 @@ def q_strategies_agree(spark, sf_dir):
 @query()
 def q_vary_alphabet_plain(spark, sf_dir):
     return W.vary_alphabet(spark, sf_dir, planted=False)
+
+
+@query(sql_repeating(INS) + " SELECT pattern, pattern_len, ft_freq FROM r")
+def q_ftrp_rows(spark, sf_dir):
+    """The same patterns by position joins instead of bits."""
+    return gapjoin.repeating_by_rows(S.events_global(spark, sf_dir, L), 1, MIN_FREQ, MAX_LEN)
+
+
+@query(sql_repeating(INS) + " SELECT pattern, pattern_len, ft_freq FROM r")
+def q_ftrp_item_cap(spark, sf_dir):
+    return mining.repeating(S.events_global(spark, sf_dir, L), INS, MIN_FREQ, max_len=MAX_LEN, item_cap=True)
+
+
+@query(f"""WITH t AS ({BASKETS}), i AS (SELECT DISTINCT item FROM t),
+c AS (SELECT a.item AS items, 1 AS n, a.item AS a, a.item AS b, a.item AS c FROM i a UNION ALL SELECT a.item || ',' || b.item, 2, a.item, b.item, b.item FROM i a JOIN i b ON a.item < b.item
+  UNION ALL SELECT a.item || ',' || b.item || ',' || d.item, 3, a.item, b.item, d.item FROM i a JOIN i b ON a.item < b.item JOIN i d ON b.item < d.item),
+f AS (SELECT items, n, a, b, c, count(*) AS support FROM (SELECT c.items, c.n, c.a, c.b, c.c, t.tx FROM c JOIN t ON t.item IN (c.a, c.b, c.c) GROUP BY ALL HAVING count(*) = c.n) GROUP BY ALL),
+k AS (SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.n = f.n + 1 AND g.support = f.support AND f.a IN (g.a, g.b, g.c) AND f.b IN (g.a, g.b, g.c)))
+SELECT items, CAST(support AS BIGINT) AS support FROM k WHERE n = 2 AND support >= 50 ORDER BY support DESC, items LIMIT 10""")
+def q_closed_itemsets(spark, sf_dir):
+    lines = load(spark, sf_dir, "lineitem", "l_orderkey", "l_returnflag", "l_linestatus", "l_quantity")
+    state, size = F.concat("l_returnflag", "l_linestatus"), F.concat(F.lit("Q"), F.least(F.lit(4), F.floor(F.col("l_quantity") / 10)).cast("int").cast("string"))
+    tx = lines.select(F.col("l_orderkey").alias("tx"), F.explode(F.array(state, size)).alias("item")).distinct()
+    return baselines.closed_itemsets(tx, 10, 2, 2, 50)
+
+
+@query(f"""WITH ev AS (SELECT conv_id AS seq_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role) AS pos, substr(role, 1, 1) AS item FROM conversations), {O.strings()}, {O.alphabet(4)},
+f AS (SELECT pattern, count(*) AS support FROM pat JOIN s ON s.s LIKE '%' || array_to_string(string_split(pattern, ''), '%') || '%' GROUP BY 1 HAVING count(*) > 1),
+c AS (SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.support = f.support AND length(g.pattern) = length(f.pattern) + 1 AND g.pattern LIKE '%' || array_to_string(string_split(f.pattern, ''), '%') || '%'))
+SELECT pattern, CAST(support AS BIGINT) AS support FROM c WHERE length(pattern) BETWEEN 2 AND 3 ORDER BY support DESC, length(pattern) DESC, pattern LIMIT 5""")
+def q_closed_sequences(spark, sf_dir):
+    return baselines.closed_sequences(S.turn_roles(spark, sf_dir), 5, 2, 3)
+
+
+@query()
+def q_exactness(spark, sf_dir):
+    """What only one of the published and the exact search finds on the planted sequence."""
+    seq = S.events_planted(spark, sf_dir, 2000, 14, 100)
+    got = [mining.mine(seq, ErrorModel.insertion(1), min_len=8, k=5, min_freq=MIN_FREQ, strategy=s).patterns for s in ("raising", "banded")]
+    return metrics.difference(*got)
+
+
+@query()
+def q_word_operations(spark, sf_dir):
+    """Operations of each recurrence to add an item to a pattern of eight."""
+    rows = [(k, p, d, *metrics.word_operations(k, p, d, 8).values()) for k in ("insertion", "deletion") for p in ("direct", "incremental") for d in range(1, 5)]
+    return spark.createDataFrame(rows, 'kind string, planes string, tolerance int, shifts int, ands int, ors int, nots int, bits_shifted int')
