@@ -19,4 +19,5 @@ QUERIES = {
 
 ORACLES = {
     "op10_exact_dedup": exact_dedup.SQL,
+    "op9_substring_dedup": substring_dedup.SQL,
 }
