@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 from motifloom.llm import decontamination, language_id, line_dedup, packing, simhash_dedup
 from motifloom.llm.common import stored
 
-#: Near-duplicate stages on word shingles take five words.
-SHINGLE = 5
+#: Near-duplicate stages on word shingles take five words and this similarity.
+SHINGLE, SIMILARITY = 5, 0.8
 
 
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,7 +29,7 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 7: one document of each group stays."""
-    return simhash_dedup.keep_one(docs, shingle=SHINGLE)
+    return simhash_dedup.keep_one(docs, SHINGLE, SIMILARITY)
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

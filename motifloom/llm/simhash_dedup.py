@@ -30,11 +30,13 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from motifloom.llm.common import documents, durable
+from motifloom.llm.common import documents, durable, stored
 from motifloom.llm.graph import components
+from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS = 5
+SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
+LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
 
@@ -196,9 +198,77 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGL
     return printed.join(mapped, "fp").select("doc_id", hex16(F.col("fp")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
-    """``docs`` with one row of each component, that of the smallest doc_id; all columns stay."""
-    kept = near_duplicates(docs, radius, shingle).filter("doc_id <=> component_id").select(F.col("doc_id").alias("kept_id")).distinct()
+def bag_fingerprints(seeds: int):
+    """Over (doc_id, text): a hash of the lower-case word sequence, and ``seeds`` independent SimHashes of its single words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for batch in batches for part in slices(batch)):
+            w = words(b.column(1), LOWER)
+            content = [xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 7) for i, j in zip(w.first, w.first[1:])]
+            columns = [b.column(0), pa.array(np.array(content, dtype=np.uint64).view(np.int64))]
+            for seed in range(seeds):
+                hashed = mix(w.hash ^ np.uint64(1 + seed)).view(np.uint8).reshape(-1, 8)
+                fps = np.zeros((b.num_rows, 8), dtype=np.uint8)
+                for row, (i, j) in enumerate(zip(w.first, w.first[1:])):
+                    if j > i:
+                        ones = sum(np.unpackbits(hashed[k : min(k + 100_000, j)], axis=1, bitorder="little").sum(axis=0, dtype=np.int64) for k in range(i, j, 100_000))
+                        fps[row] = np.packbits(2 * ones > j - i, bitorder="little")
+                columns.append(pa.array(fps.view(np.int64).ravel()))
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "content", *[f"f{k}" for k in range(seeds)]])
+
+    return run
+
+
+def shingle_sets(size: int):
+    """Over (doc_id, text): the distinct hashes of the text's shingles of ``size`` words (of the whole if it is shorter)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for batch in batches for part in slices(batch)):
+            w = words(b.column(1), LOWER)
+            grams = runs(w, size)
+            sets = []
+            for i, j in zip(w.first, w.first[1:]):
+                sets.append(np.unique(grams[i : j - size + 1] if j - i >= size else mix(np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))).view(np.int64))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["doc_id", "shingles"])
+
+    return run
+
+
+def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
+    """doc_id and component_id, where a link is a shingle similarity (Jaccard, ``size`` words) of at least ``similarity``.
+
+    A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
+    independent fingerprints of single words, each searched with the pivot tables, and are verified on their shingles. Equal
+    word sequences collapse first.
+    """
+    docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)).alias("doc_id"), F.col("text").cast("string").alias("text"))
+    names = [f"f{k}" for k in range(seeds)]
+    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), "doc_id long, content long, " + ", ".join(f"{n} long" for n in names)))
+    heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in names]))
+    pairs = None
+    for n in names:
+        reps = durable(heads.groupBy(F.col(n).alias("fp")).agg(F.min("head").alias("rep")))
+        same = heads.join(reps, heads[n] == reps["fp"]).filter("head <> rep").select(F.col("rep").alias("a"), F.col("head").alias("b"))
+        near = fingerprint_links(reps.select("fp"), radius)
+        near = near.join(reps.withColumnsRenamed({"fp": "a", "rep": "x"}), "a").join(reps.withColumnsRenamed({"fp": "b", "rep": "y"}), "b")
+        found = same.unionAll(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
+        pairs = found if pairs is None else pairs.unionAll(found)
+    pairs = durable(pairs.filter("a <> b").distinct())
+    wanted = durable(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
+    texts = docs.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "doc_id", "left_semi")
+    sets = stored(texts.mapInArrow(shingle_sets(size), "doc_id long, shingles array<long>").dropDuplicates(["doc_id"]))
+    both = pairs.join(sets.withColumnsRenamed({"doc_id": "a", "shingles": "x"}), "a").join(sets.withColumnsRenamed({"doc_id": "b", "shingles": "y"}), "b")
+    shared = F.size(F.array_intersect("x", "y"))
+    links = both.filter(shared >= similarity * (F.size("x") + F.size("y") - shared)).select("a", "b")
+    rooted = components(links)
+    mapped = heads.join(rooted, heads["head"] == rooted["node"], "left").select("content", F.coalesce("root", "head").alias("component_id"))
+    out = printed.select("doc_id", "content").join(mapped, "content")
+    return out.select(F.nullif(F.col("doc_id"), F.lit(LATEST)).alias("doc_id"), F.nullif(F.col("component_id"), F.lit(LATEST)).alias("component_id"))
+
+
+def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``docs`` with one row of each component of similar documents, that of the smallest doc_id; all columns stay."""
+    kept = similar_documents(docs, size, similarity).filter("doc_id <=> component_id").select(F.col("doc_id").alias("kept_id")).distinct()
     rows = docs.join(kept, docs["doc_id"].eqNullSafe(kept["kept_id"]), "left_semi")
     order = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
     return rows.withColumn("kept_row", F.row_number().over(order)).filter("kept_row = 1").select(*docs.columns)
