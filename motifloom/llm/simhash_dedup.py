@@ -35,7 +35,7 @@ from motifloom.llm.graph import components
 from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
+SPARE_BITS, BROADCAST_ROWS, LATEST, SKETCH = 5, 1_000_000, (1 << 63) - 1, 256
 LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
@@ -219,8 +219,9 @@ def bag_fingerprints(seeds: int):
     return run
 
 
-def shingle_sets(size: int):
-    """Over (doc_id, text): the distinct hashes of the text's shingles of ``size`` words (of the whole if it is shorter)."""
+def shingle_sketches(size: int):
+    """Over (doc_id, text): the ``SKETCH`` smallest distinct 32-bit hashes of the text's shingles of ``size`` words (of the whole if it is
+    shorter), so that a row's size does not grow with the text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (part for batch in batches for part in slices(batch)):
@@ -228,8 +229,9 @@ def shingle_sets(size: int):
             grams = runs(w, size)
             sets = []
             for i, j in zip(w.first, w.first[1:]):
-                sets.append(np.unique(grams[i : j - size + 1] if j - i >= size else mix(np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))).view(np.int64))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["doc_id", "shingles"])
+                own = grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64)
+                sets.append(np.unique((own >> np.uint64(33)).astype(np.int32))[:SKETCH])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int32()))], names=["doc_id", "shingles"])
 
     return run
 
@@ -238,8 +240,9 @@ def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, s
     """doc_id and component_id, where a link is a shingle similarity (Jaccard, ``size`` words) of at least ``similarity``.
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
-    independent fingerprints of single words, each searched with the pivot tables, and are verified on their shingles. Equal
-    word sequences collapse first.
+    independent fingerprints of single words, each searched with the pivot tables, and are verified on sketches of their shingles: exact
+    where two texts have at most ``SKETCH`` distinct shingles together, else with a standard error of at most 0.025. Equal word
+    sequences collapse first.
     """
     docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)).alias("doc_id"), F.col("text").cast("string").alias("text"))
     names = [f"f{k}" for k in range(seeds)]
@@ -256,10 +259,11 @@ def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, s
     pairs = durable(pairs.filter("a <> b").distinct())
     wanted = durable(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
     texts = docs.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "doc_id", "left_semi")
-    sets = stored(texts.mapInArrow(shingle_sets(size), "doc_id long, shingles array<long>").dropDuplicates(["doc_id"]))
-    both = pairs.join(sets.withColumnsRenamed({"doc_id": "a", "shingles": "x"}), "a").join(sets.withColumnsRenamed({"doc_id": "b", "shingles": "y"}), "b")
-    shared = F.size(F.array_intersect("x", "y"))
-    links = both.filter(shared >= similarity * (F.size("x") + F.size("y") - shared)).select("a", "b")
+    sketches = texts.mapInArrow(shingle_sketches(size), "doc_id long, shingles array<int>")
+    both = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "shingles": "x"}), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "shingles": "y"}), "b")
+    least = F.slice(F.array_sort(F.array_union("x", "y")), 1, SKETCH)
+    shared = F.size(F.array_intersect(least, F.array_intersect("x", "y")))
+    links = both.filter(shared >= similarity * F.size(least)).select("a", "b")
     rooted = components(links)
     mapped = heads.join(rooted, heads["head"] == rooted["node"], "left").select("content", F.coalesce("root", "head").alias("component_id"))
     out = printed.select("doc_id", "content").join(mapped, "content")
