@@ -29,7 +29,7 @@ from motifloom.llm.common import documents
 from motifloom.llm.words import byte_table, slices, words
 
 DEPTH, SAMPLE, UNKNOWN = 5, 1500, "und"
-BATCH_BYTES = 1 << 24
+BATCH_BYTES = 1 << 22
 
 
 def held_out(doc_id: Column, parts: int, part: int) -> Column:
