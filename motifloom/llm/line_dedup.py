@@ -25,7 +25,7 @@ from math import log2
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from motifloom.llm.common import documents, stored
+from motifloom.llm.common import documents, durable, stored
 from motifloom.llm.graph import components
 
 RADIUS, SIMILARITY, NEIGHBOURS, MIN_WORDS, MAX_FUZZY = 3, 0.8, 7, 5, 65_535
@@ -35,7 +35,9 @@ FIELDS = 0x0001000100010001
 
 
 def words_of(line: Column) -> Column:
-    return F.filter(F.split(F.lower(line), r"[^\p{L}\p{N}]+"), lambda w: w != "")
+    low = F.lower(line)
+    plain = F.octet_length(line) == F.char_length(line)  # the class of ASCII lines is cheaper to match
+    return F.filter(F.when(plain, F.split(low, "[^a-z0-9]+")).otherwise(F.split(low, r"[^\p{L}\p{N}]+")), lambda w: w != "")
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
@@ -94,10 +96,15 @@ def links(docs: DataFrame, lines: DataFrame) -> DataFrame:
     distinct = lines.groupBy("line").agg(F.min("sim").alias("sim"))
     pairs = stored(candidates(distinct, lines.agg(F.approx_count_distinct("line")).first()[0]))
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("line")).distinct()
-    if pairs.count() <= BROADCAST_ROWS // 2:
-        wanted = F.broadcast(wanted)
-    texts = lines_of(docs).join(wanted, "line", "left_semi").select("line", coded(F.col("words")).alias("code")).dropDuplicates(["line"])
-    texts = stored(texts)
+    place = lines.join(wanted, "line", "left_semi").groupBy("line").agg(F.min(F.struct("doc_id", "line_no")).alias("o"))
+    place = stored(place.select("line", F.col("o.doc_id").alias("id"), F.col("o.line_no").alias("no")))
+    hint = F.broadcast if place.count() <= BROADCAST_ROWS else lambda df: df
+    # Only the first occurrences' documents are cut into lines, and only those lines into words.
+    holders = docs.join(hint(place.select("id").distinct()), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
+    raw = holders.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "raw"))
+    raw = raw.join(hint(place), raw["doc_id"].eqNullSafe(F.col("id")) & (F.col("line_no") == F.col("no")))
+    texts = raw.select("line", words_of(F.col("raw")).alias("words")).filter(F.xxhash64("words") == F.col("line"))
+    texts = stored(texts.select("line", coded(F.col("words")).alias("code")).dropDuplicates(["line"]))
     both = pairs.join(texts.withColumnsRenamed({"line": "a", "code": "x"}), "a").join(texts.withColumnsRenamed({"line": "b", "code": "y"}), "b")
     longer = F.greatest(F.length("x"), F.length("y"))
     return both.filter(F.levenshtein("x", "y") <= (1 - SIMILARITY) * longer + 1e-9).select("a", "b")
@@ -108,7 +115,8 @@ def repeated_lines(docs: DataFrame) -> DataFrame:
     lines = stored(fingerprints(docs))
     rooted = components(links(docs, lines))
     grouped = lines.join(rooted, lines["line"] == rooted["node"], "left").select("doc_id", "line_no", "line", F.coalesce("root", "line").alias("root"))
-    first = grouped.groupBy("root").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    # Materialised, so that both sides of the join are plain exchanges and a hot group's rows can be split.
+    first = durable(grouped.groupBy("root").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1"))
     again = grouped.join(first, "root")
     return again.filter(~F.struct("doc_id", "line_no").eqNullSafe(F.col("first"))).select("doc_id", "line_no", "line")
 
