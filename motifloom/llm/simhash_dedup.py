@@ -35,7 +35,7 @@ from motifloom.llm.graph import components
 from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS, LATEST, SKETCH = 5, 1_000_000, (1 << 63) - 1, 256
+SPARE_BITS, BROADCAST_ROWS = 5, 1_000_000
 LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
@@ -219,55 +219,85 @@ def bag_fingerprints(seeds: int):
     return run
 
 
-def shingle_sketches(size: int):
-    """Over (doc_id, text): the ``SKETCH`` smallest distinct 32-bit hashes of the text's shingles of ``size`` words (of the whole if it is
-    shorter), so that a row's size does not grow with the text."""
+def content_texts(docs: DataFrame) -> DataFrame:
+    """(content, text) of every row, content as in ``bag_fingerprints``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in (part for batch in batches for part in slices(batch)):
-            w = words(b.column(1), LOWER)
-            grams = runs(w, size)
-            sets = []
-            for i, j in zip(w.first, w.first[1:]):
-                own = grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64)
-                sets.append(np.unique((own >> np.uint64(33)).astype(np.int32))[:SKETCH])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int32()))], names=["doc_id", "shingles"])
+        for b in (part for batch in batches for part in slices(batch, 0)):
+            w = words(b.column(0), LOWER)
+            content = [xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 7) for i, j in zip(w.first, w.first[1:])]
+            yield pa.RecordBatch.from_arrays([pa.array(np.array(content, dtype=np.uint64).view(np.int64)), b.column(0)], names=["content", "text"])
+
+    return docs.select("text").mapInArrow(run, "content long, text string")
+
+
+def verified_pairs(size: int, similarity: float):
+    """Over (a, b, content, text) sorted by the first two, where each pair has a row for a and one for b: the pairs whose full sets of shingles of
+    ``size`` words (of the whole text if it is shorter) are at least ``similarity`` alike."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pair = own = None
+        for b in (part for batch in batches for part in slices(batch, 3)):
+            w = words(b.column(3), LOWER)
+            grams, good = runs(w, size), []
+            keys = zip(b.column(0).to_pylist(), b.column(1).to_pylist())
+            for key, i, j in zip(keys, w.first, w.first[1:]):
+                found = np.unique(grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))
+                if key == pair:
+                    shared = len(np.intersect1d(own, found, assume_unique=True))
+                    if shared >= similarity * (len(own) + len(found) - shared):
+                        good.append(key)
+                pair, own = key, found
+            out = np.array(good, dtype=np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1])], names=["a", "b"])
 
     return run
 
 
+def verify(pairs: DataFrame, heads: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
+    """(a, b): those of the ``pairs`` of contents that are similar, decided on their whole texts. Texts travel, as they are smaller than their sets."""
+    sides = pairs.select("a", "b", F.explode(F.array("a", "b")).alias("content"))
+    few = pairs.count() <= BROADCAST_ROWS // 2
+    hint = F.broadcast if few else lambda df: df
+    ids = heads.join(hint(sides.select("content").distinct()), "content", "left_semi").select(F.col("head").alias("id")).distinct()
+    rows = docs.join(hint(ids), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
+    wanted = content_texts(rows).join(hint(sides.select("content").distinct()), "content", "left_semi").dropDuplicates(["content"])
+    both = wanted.join(hint(sides), "content").select("a", "b", "content", "text")
+    return durable(both.repartition("a", "b").sortWithinPartitions("a", "b").mapInArrow(verified_pairs(size, similarity), "a long, b long"))
+
+
 def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
-    """doc_id and component_id, where a link is a shingle similarity (Jaccard, ``size`` words) of at least ``similarity``.
+    """doc_id and component_id, where a link is a shingle similarity (Jaccard, ``size`` words) of at least ``similarity``."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return similar_rows(docs, size, similarity, seeds, radius).select("doc_id", "component_id")
+
+
+def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
+    """doc_id, content, root and component_id of each row: root is the component's own key, component_id its smallest doc_id.
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
-    independent fingerprints of single words, each searched with the pivot tables, and are verified on sketches of their shingles: exact
-    where two texts have at most ``SKETCH`` distinct shingles together, else with a standard error of at most 0.025. Equal word
-    sequences collapse first.
+    independent fingerprints of single words, each searched with the pivot tables, and are verified on the full sets of their shingles.
+    Equal word sequences collapse first; ``content``, the hash of the word sequence, stands for them, so that null and repeated
+    doc_ids mix nothing up.
     """
-    docs = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)).alias("doc_id"), F.col("text").cast("string").alias("text"))
     names = [f"f{k}" for k in range(seeds)]
     printed = stored(docs.mapInArrow(bag_fingerprints(seeds), "doc_id long, content long, " + ", ".join(f"{n} long" for n in names)))
     heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in names]))
     pairs = None
     for n in names:
-        reps = durable(heads.groupBy(F.col(n).alias("fp")).agg(F.min("head").alias("rep")))
-        same = heads.join(reps, heads[n] == reps["fp"]).filter("head <> rep").select(F.col("rep").alias("a"), F.col("head").alias("b"))
+        reps = durable(heads.groupBy(F.col(n).alias("fp")).agg(F.min("content").alias("rep")))
+        same = heads.join(reps, heads[n] == reps["fp"]).filter("content <> rep").select(F.col("rep").alias("a"), F.col("content").alias("b"))
         near = fingerprint_links(reps.select("fp"), radius)
         near = near.join(reps.withColumnsRenamed({"fp": "a", "rep": "x"}), "a").join(reps.withColumnsRenamed({"fp": "b", "rep": "y"}), "b")
         found = same.unionAll(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
         pairs = found if pairs is None else pairs.unionAll(found)
     pairs = durable(pairs.filter("a <> b").distinct())
-    wanted = durable(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct())
-    texts = docs.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "doc_id", "left_semi")
-    sketches = texts.mapInArrow(shingle_sketches(size), "doc_id long, shingles array<int>")
-    both = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "shingles": "x"}), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "shingles": "y"}), "b")
-    least = F.slice(F.array_sort(F.array_union("x", "y")), 1, SKETCH)
-    shared = F.size(F.array_intersect(least, F.array_intersect("x", "y")))
-    links = both.filter(shared >= similarity * F.size(least)).select("a", "b")
+    links = verify(pairs, heads, docs, size, similarity)
     rooted = components(links)
-    mapped = heads.join(rooted, heads["head"] == rooted["node"], "left").select("content", F.coalesce("root", "head").alias("component_id"))
-    out = printed.select("doc_id", "content").join(mapped, "content")
-    return out.select(F.nullif(F.col("doc_id"), F.lit(LATEST)).alias("doc_id"), F.nullif(F.col("component_id"), F.lit(LATEST)).alias("component_id"))
+    mapped = heads.join(rooted, heads["content"] == rooted["node"], "left").select("content", "head", F.coalesce("root", "content").alias("root"))
+    mapped = durable(mapped)
+    ids = mapped.groupBy("root").agg(F.min("head").alias("component_id"))
+    return printed.select("doc_id", "content").join(mapped.select("content", "root").join(ids, "root"), "content")
 
 
 def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
