@@ -22,7 +22,7 @@ smallest non-null doc_id (null if there is none); an empty table gives no rows;
 from __future__ import annotations
 
 from collections.abc import Iterator
-from itertools import combinations
+from itertools import chain, combinations
 
 import numpy as np
 import pyarrow as pa
@@ -102,7 +102,21 @@ class Forest:
             self.links.append((x, y))
 
 
-def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest, radius: int) -> None:
+class Across:
+    """Remembers every link between rows of different groups."""
+
+    def __init__(self, group: np.ndarray):
+        self.group, self.found = group, set()
+
+    def mixed(self, rows: np.ndarray) -> bool:
+        return bool((self.group[rows] != self.group[rows[0]]).any())
+
+    def join(self, x: int, y: int) -> None:
+        if self.group[x] != self.group[y]:
+            self.found.add((x, y))
+
+
+def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest | Across, radius: int) -> None:
     """All links among ``rows`` by the pivot distance table."""
     table = np.bitwise_count(fps[rows][:, None] ^ REFERENCES[None, :]).astype(np.int16)
     order = np.argsort(table[:, 0], kind="stable")
@@ -116,8 +130,10 @@ def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest, radius: int) -
                 forest.join(int(rows[i]), int(rows[j]))
 
 
-def link_bucket(fps: np.ndarray, rows: np.ndarray, open_bits: list[int], forest: Forest, radius: int, bucket: int) -> None:
+def link_bucket(fps: np.ndarray, rows: np.ndarray, open_bits: list[int], forest: Forest | Across, radius: int, bucket: int) -> None:
     """Links among ``rows``, whose fingerprints agree outside ``open_bits``."""
+    if isinstance(forest, Across) and not forest.mixed(rows):
+        return
     if len(rows) <= bucket or len(open_bits) <= radius + 1:
         link_block(fps, rows, forest, radius)
         return
@@ -187,6 +203,37 @@ def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, bucket: int = B
     return dealt.mapInArrow(bucket_links(radius, masks, bucket), "a long, b long").distinct()
 
 
+def links_across(rows: DataFrame, radius: int = RADIUS, bucket: int = BUCKET) -> DataFrame:
+    """(a, x, b, y): all pairs of distinct ``rows`` (fp, root) = (a, x) and (b, y) within ``radius`` bits and of different roots."""
+    masks = block_masks(rows.count(), radius)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [np.empty(0, np.int64)] * 3
+        for b in chain(batches, [None]):
+            if b is not None:
+                held = [np.concatenate([x, b.column(i).to_numpy(zero_copy_only=False)]) for i, x in enumerate(held)]
+            which, fps, root = held
+            if not len(fps):
+                continue
+            masked = fps.view(np.uint64) & np.array(masks, dtype=np.uint64)[which]
+            cuts = np.flatnonzero((np.diff(which) != 0) | (np.diff(masked) != 0)) + 1
+            edges = [0, *cuts.tolist(), *([len(fps)] if b is None else [])]  # the last bucket may go on in the next batch
+            out = []
+            for s, e in zip(edges, edges[1:]):
+                if (root[s:e] != root[s]).any():
+                    across = Across(root[s:e])
+                    open_bits = [i for i in range(64) if not masks[which[s]] >> i & 1]
+                    link_bucket(fps[s:e].view(np.uint64), np.arange(e - s), open_bits, across, radius, bucket)
+                    out += [(fps[s + x], root[s + x], fps[s + y], root[s + y]) for x, y in across.found]
+            held = [x[edges[-1] :] for x in held]
+            a = np.array(out, dtype=np.int64).reshape(-1, 4)
+            yield pa.RecordBatch.from_arrays([pa.array(a[:, i]) for i in range(4)], names=["a", "x", "b", "y"])
+
+    keyed = rows.select("fp", "root", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(signed(m))) for m in masks])).alias("which", "key"))
+    dealt = keyed.repartition("which", "key").sortWithinPartitions("which", "key", "fp", "root").select("which", "fp", "root")
+    return dealt.mapInArrow(run, "a long, x long, b long, y long").distinct()
+
+
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
     """One row per document: doc_id, fingerprint, component_id."""
     printed = durable(fingerprints(docs, shingle))
@@ -277,6 +324,8 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
     independent fingerprints of single words, each searched with the pivot tables, and are verified on the full sets of their shingles.
+    A first pass verifies a spanning forest of the candidates. As a link of a forest that fails may hide others, a second pass verifies
+    every candidate pair whose two contents the first left in different groups; pairs inside a group cannot change the result.
     Equal word sequences collapse first; ``content``, the hash of the word sequence, stands for them, so that null and repeated
     doc_ids mix nothing up.
     """
@@ -294,12 +343,33 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
     pairs = durable(pairs.filter("a <> b").distinct())
     links = verify(pairs, heads, docs, size, similarity)
     rooted = components(links)
+    more = missed_pairs(pairs, heads, rooted, names, radius)
+    if not more.isEmpty():
+        rooted = components(links.unionAll(verify(more, heads, docs, size, similarity)))
     mapped = heads.join(rooted, heads["content"] == rooted["node"], "left").select("content", "head", F.coalesce("root", "content").alias("root"))
     mapped = durable(mapped)
     ids = mapped.groupBy("root").agg(F.min("head").alias("component_id"))
     return printed.select("doc_id", "content").join(mapped.select("content", "root").join(ids, "root"), "content")
 
 
+def missed_pairs(pairs: DataFrame, heads: DataFrame, rooted: DataFrame, names: list[str], radius: int) -> DataFrame:
+    """(a, b): all candidate pairs of contents of different roots that are not among the ``pairs``. A content that has a
+    candidate at all is in ``pairs``, so only those take part."""
+    touched = pairs.select(F.explode(F.array("a", "b")).alias("content")).distinct()
+    touched = heads.join(touched, "content", "left_semi").join(rooted, F.col("content") == rooted["node"], "left")
+    touched = durable(touched.select("content", *names, F.coalesce("root", "content").alias("root")))
+    found = None
+    for n in names:
+        members = touched.select("content", F.col(n).alias("fp"), "root")
+        across = links_across(members.select("fp", "root").distinct(), radius)
+        left = across.join(members.select(F.col("fp").alias("a"), F.col("root").alias("x"), F.col("content").alias("c")), ["a", "x"])
+        both = left.join(members.select(F.col("fp").alias("b"), F.col("root").alias("y"), F.col("content").alias("d")), ["b", "y"])
+        part = both.select(F.least("c", "d").alias("a"), F.greatest("c", "d").alias("b"))
+        found = part if found is None else found.unionAll(part)
+    tried = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    return durable(found.distinct().join(tried, ["a", "b"], "left_anti"))
+
+
 def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """``docs`` with one row of each component of similar documents, that of the smallest doc_id; all columns stay."""
     kept = similar_documents(docs, size, similarity).filter("doc_id <=> component_id").select(F.col("doc_id").alias("kept_id")).distinct()

@@ -51,3 +51,13 @@ def test_long_pairs_at_the_threshold(spark):
     got = {r.doc_id: r.component_id for r in S.similar_documents(docs).collect()}
     want = plain_components(rows)
     assert got == want and 10 < sum(d != c for d, c in want.items()) < 58
+
+
+def test_groups_of_many_edited_copies(spark):
+    rng, rows = random.Random(5), []
+    for g in range(8):
+        base = [f"v{rng.randrange(3000)}" for _ in range(300)]
+        rows += [(100 * g, " ".join(base)), *((100 * g + k, edited(rng, base, rng.randrange(4, 7))) for k in range(1, 41))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    got = {r.doc_id: r.component_id for r in S.similar_documents(docs).collect()}
+    assert got == plain_components(rows)
