@@ -178,9 +178,11 @@ def leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, r
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """``docs`` without those that hold a leak; all columns stay."""
-    bad = leaks(docs, benchmark).select(F.col("doc_id").alias("bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["bad_id"]), "left_anti")
+    """``docs`` without those that hold a leak; all columns stay. Rows that share a null or repeated doc_id go or stay each by its own text."""
+    row = F.struct(F.col("doc_id").alias("id"), F.xxhash64("text").alias("text_hash"))
+    bad = leaks(docs.select(row.alias("doc_id"), "text"), benchmark).select(F.col("doc_id.id").alias("bad_id"), F.col("doc_id.text_hash").alias("bad_text")).distinct()
+    same = docs["doc_id"].eqNullSafe(bad["bad_id"]) & (F.xxhash64(docs["text"]) == bad["bad_text"])
+    return docs.join(bad, same, "left_anti")
 
 
 def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -35,7 +35,7 @@ from motifloom.llm.graph import components
 from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS = 5, 1_000_000
+SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
 LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
@@ -330,7 +330,8 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
     doc_ids mix nothing up.
     """
     names = [f"f{k}" for k in range(seeds)]
-    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), "doc_id long, content long, " + ", ".join(f"{n} long" for n in names)))
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), f"doc_id {kind}, content long, " + ", ".join(f"{n} long" for n in names)))
     heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in names]))
     pairs = None
     for n in names:
@@ -371,11 +372,17 @@ def missed_pairs(pairs: DataFrame, heads: DataFrame, rooted: DataFrame, names: l
 
 
 def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
-    """``docs`` with one row of each component of similar documents, that of the smallest doc_id; all columns stay."""
-    kept = similar_documents(docs, size, similarity).filter("doc_id <=> component_id").select(F.col("doc_id").alias("kept_id")).distinct()
-    rows = docs.join(kept, docs["doc_id"].eqNullSafe(kept["kept_id"]), "left_semi")
-    order = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    return rows.withColumn("kept_row", F.row_number().over(order)).filter("kept_row = 1").select(*docs.columns)
+    """``docs`` with one row of each component of similar documents, that of the smallest doc_id (null last); all columns stay.
+
+    A row is known by its doc_id and the hash of its text, so rows that share a null or repeated doc_id are decided each on its own text.
+    """
+    keys = {"row_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)), "row_null": F.col("doc_id").isNull(), "row_text": F.xxhash64(F.col("text").cast("string"))}
+    rows = similar_rows(docs.select(F.struct(*[c.alias(n) for n, c in keys.items()]).alias("doc_id"), F.col("text").cast("string").alias("text")), size, similarity)
+    kept = rows.groupBy("root").agg(F.min(F.struct("doc_id.row_null", "doc_id.row_id", "doc_id.row_text")).alias("k")).select("k.*")
+    mine = docs.withColumns({n: c for n, c in keys.items()}).join(kept, list(keys), "left_semi")
+    # Rows of one key have the same id and text.
+    order = Window.partitionBy(*keys).orderBy("row_id")
+    return mine.withColumn("kept_row", F.row_number().over(order)).filter("kept_row = 1").select(*docs.columns)
 
 
 def hex16(fp: Column) -> Column:

@@ -61,3 +61,15 @@ def test_groups_of_many_edited_copies(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
     got = {r.doc_id: r.component_id for r in S.similar_documents(docs).collect()}
     assert got == plain_components(rows)
+
+
+def test_null_and_repeated_ids(spark):
+    rng = random.Random(8)
+    texts = [" ".join(f"v{rng.randrange(3000)}" for _ in range(80)) for _ in range(12)]
+    rows = [(None, t) for t in texts[:5]] + [(7, t) for t in texts[5:9]] + [(1, texts[9]), (7, texts[9].upper()), (None, texts[0]), (2**63 - 1, texts[10]), (8, texts[11])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = sorted([(str(d), t) for d, t in rows[:10]] + [(str(d), t) for d, t in rows[12:]])
+    assert sorted((str(r.doc_id), r.text) for r in S.keep_one(docs).collect()) == want
+    items = spark.createDataFrame([(1, " ".join(texts[2].split()[10:60])), (2, texts[6])], "item_id long, text string")
+    left = [(str(d), t) for d, t in rows if t not in (texts[2], texts[6])]
+    assert sorted((str(r.doc_id), r.text) for r in decontamination.decontaminate(docs, items).collect()) == sorted(left)
