@@ -35,7 +35,7 @@ from motifloom.llm.graph import components
 from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
+SPARE_BITS, BROADCAST_ROWS, LATEST, BLOCK = 5, 1_000_000, (1 << 63) - 1, 32
 LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
@@ -279,22 +279,30 @@ def content_texts(docs: DataFrame) -> DataFrame:
 
 
 def verified_pairs(size: int, similarity: float):
-    """Over (a, b, content, text) sorted by the first two, where each pair has a row for a and one for b: the pairs whose full sets of shingles of
-    ``size`` words (of the whole text if it is shorter) are at least ``similarity`` alike."""
+    """Over (root, lo, hi, content, partners, text) sorted by the first three: the pairs (content, partner), both in rows of the same first
+    three, whose full sets of shingles of ``size`` words (of the whole text if it is shorter) are at least ``similarity`` alike."""
+
+    def alike(x: np.ndarray, y: np.ndarray) -> bool:
+        shared = len(np.intersect1d(x, y, assume_unique=True))
+        return shared >= similarity * (len(x) + len(y) - shared)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pair = own = None
-        for b in (part for batch in batches for part in slices(batch, 3)):
-            w = words(b.column(3), LOWER)
-            grams, good = runs(w, size), []
-            keys = zip(b.column(0).to_pylist(), b.column(1).to_pylist())
-            for key, i, j in zip(keys, w.first, w.first[1:]):
-                found = np.unique(grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))
-                if key == pair:
-                    shared = len(np.intersect1d(own, found, assume_unique=True))
-                    if shared >= similarity * (len(own) + len(found) - shared):
-                        good.append(key)
-                pair, own = key, found
+        last, sets, asked = None, {}, []
+        for b in chain((part for batch in batches for part in slices(batch, 5)), [None]):
+            good = []
+            if b is None:
+                rows = [(None, None, None, None, None)]
+            else:
+                w = words(b.column(5), LOWER)
+                grams = runs(w, size)
+                rows = zip(zip(*(b.column(i).to_pylist() for i in range(3))), b.column(3).to_pylist(), b.column(4).to_pylist(), w.first, w.first[1:])
+            for key, content, partners, i, j in rows:
+                if key != last:
+                    good += [(x, y) for x, y in asked if alike(sets[x], sets[y])]
+                    last, sets, asked = key, {}, []
+                if key is not None:
+                    sets[content] = np.unique(grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))
+                    asked += [(content, y) for y in partners]
             out = np.array(good, dtype=np.int64).reshape(-1, 2)
             yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1])], names=["a", "b"])
 
@@ -302,15 +310,25 @@ def verified_pairs(size: int, similarity: float):
 
 
 def verify(pairs: DataFrame, heads: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
-    """(a, b): those of the ``pairs`` of contents that are similar, decided on their whole texts. Texts travel, as they are smaller than their sets."""
-    sides = pairs.select("a", "b", F.explode(F.array("a", "b")).alias("content"))
-    few = pairs.count() <= BROADCAST_ROWS // 2
-    hint = F.broadcast if few else lambda df: df
-    ids = heads.join(hint(sides.select("content").distinct()), "content", "left_semi").select(F.col("head").alias("id")).distinct()
+    """(a, b): those of the ``pairs`` of contents that are similar, decided on their whole texts.
+
+    Texts travel, as they are smaller than their sets. The members of a component of ``pairs`` are dealt to blocks of about ``BLOCK``;
+    the pairs of two blocks are one key, so a text goes once to each key and a small component is one key.
+    """
+    hint = F.broadcast if pairs.count() <= BROADCAST_ROWS // 2 else lambda df: df
+    rooted = components(pairs)
+    blocks = rooted.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK).alias("n"))
+    dealt = durable(rooted.join(hint(blocks), "root").select("node", "root", F.pmod("node", "n").alias("block")))
+    of_a, of_b = dealt.withColumnsRenamed({"node": "a", "block": "p"}), dealt.select(F.col("node").alias("b"), F.col("block").alias("q"))
+    keyed = pairs.join(hint(of_a), "a").join(hint(of_b), "b").select("root", F.least("p", "q").alias("lo"), F.greatest("p", "q").alias("hi"), "a", "b")
+    sides = keyed.select("root", "lo", "hi", F.explode(F.array(F.struct(F.col("a").alias("content"), F.col("b").alias("partner")), F.struct(F.col("b").alias("content"), F.lit(None).cast("long").alias("partner")))).alias("s"))
+    sides = durable(sides.groupBy("root", "lo", "hi", F.col("s.content").alias("content")).agg(F.collect_set("s.partner").alias("partners")))
+    ids = heads.join(hint(dealt.select(F.col("node").alias("content"))), "content", "left_semi").select(F.col("head").alias("id")).distinct()
     rows = docs.join(hint(ids), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
-    wanted = content_texts(rows).join(hint(sides.select("content").distinct()), "content", "left_semi").dropDuplicates(["content"])
-    both = wanted.join(hint(sides), "content").select("a", "b", "content", "text")
-    return durable(both.repartition("a", "b").sortWithinPartitions("a", "b").mapInArrow(verified_pairs(size, similarity), "a long, b long"))
+    wanted = content_texts(rows).join(hint(dealt.select(F.col("node").alias("content"))), "content", "left_semi").dropDuplicates(["content"])
+    both = wanted.join(hint(sides), "content").select("root", "lo", "hi", "content", "partners", "text")
+    both = both.repartition("root", "lo", "hi").sortWithinPartitions("root", "lo", "hi")
+    return durable(both.mapInArrow(verified_pairs(size, similarity), "a long, b long"))
 
 
 def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
