@@ -35,7 +35,7 @@ from motifloom.llm.graph import components
 from motifloom.llm.words import byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS, LATEST, BLOCK = 5, 1_000_000, (1 << 63) - 1, 32
+SPARE_BITS, BROADCAST_ROWS, LATEST, BLOCK = 5, 1_000_000, (1 << 63) - 1, 256
 LOWER = byte_table(lower=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
