@@ -22,7 +22,7 @@ smallest non-null doc_id (null if there is none); an empty table gives no rows;
 from __future__ import annotations
 
 from collections.abc import Iterator
-from itertools import chain, combinations
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -30,13 +30,17 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from motifloom.llm import contexts as C
 from motifloom.llm.common import documents, durable, stored
 from motifloom.llm.graph import components
-from motifloom.llm.words import byte_table, mix, runs, slices, words
+from motifloom.llm.words import Words, byte_table, mix, runs, slices, words
 
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
-SPARE_BITS, BROADCAST_ROWS, LATEST, BLOCK = 5, 1_000_000, (1 << 63) - 1, 256
-LOWER = byte_table(lower=True)
+SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
+#: Near copies: contents and words of a block that a task holds.
+BLOCK, BLOCK_WORDS = 2048, 4_000_000
+#: Words of near copies are runs of letters, digits and bytes outside ASCII.
+PLAIN = byte_table(lower=True, words_only=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
 REFERENCES = (np.arange(1, PIVOTS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0xD1B54A32D192ED03)
 
@@ -102,21 +106,7 @@ class Forest:
             self.links.append((x, y))
 
 
-class Across:
-    """Remembers every link between rows of different groups."""
-
-    def __init__(self, group: np.ndarray):
-        self.group, self.found = group, set()
-
-    def mixed(self, rows: np.ndarray) -> bool:
-        return bool((self.group[rows] != self.group[rows[0]]).any())
-
-    def join(self, x: int, y: int) -> None:
-        if self.group[x] != self.group[y]:
-            self.found.add((x, y))
-
-
-def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest | Across, radius: int) -> None:
+def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest, radius: int) -> None:
     """All links among ``rows`` by the pivot distance table."""
     table = np.bitwise_count(fps[rows][:, None] ^ REFERENCES[None, :]).astype(np.int16)
     order = np.argsort(table[:, 0], kind="stable")
@@ -130,10 +120,8 @@ def link_block(fps: np.ndarray, rows: np.ndarray, forest: Forest | Across, radiu
                 forest.join(int(rows[i]), int(rows[j]))
 
 
-def link_bucket(fps: np.ndarray, rows: np.ndarray, open_bits: list[int], forest: Forest | Across, radius: int, bucket: int) -> None:
+def link_bucket(fps: np.ndarray, rows: np.ndarray, open_bits: list[int], forest: Forest, radius: int, bucket: int) -> None:
     """Links among ``rows``, whose fingerprints agree outside ``open_bits``."""
-    if isinstance(forest, Across) and not forest.mixed(rows):
-        return
     if len(rows) <= bucket or len(open_bits) <= radius + 1:
         link_block(fps, rows, forest, radius)
         return
@@ -203,37 +191,6 @@ def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, bucket: int = B
     return dealt.mapInArrow(bucket_links(radius, masks, bucket), "a long, b long").distinct()
 
 
-def links_across(rows: DataFrame, radius: int = RADIUS, bucket: int = BUCKET) -> DataFrame:
-    """(a, x, b, y): all pairs of distinct ``rows`` (fp, root) = (a, x) and (b, y) within ``radius`` bits and of different roots."""
-    masks = block_masks(rows.count(), radius)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.empty(0, np.int64)] * 3
-        for b in chain(batches, [None]):
-            if b is not None:
-                held = [np.concatenate([x, b.column(i).to_numpy(zero_copy_only=False)]) for i, x in enumerate(held)]
-            which, fps, root = held
-            if not len(fps):
-                continue
-            masked = fps.view(np.uint64) & np.array(masks, dtype=np.uint64)[which]
-            cuts = np.flatnonzero((np.diff(which) != 0) | (np.diff(masked) != 0)) + 1
-            edges = [0, *cuts.tolist(), *([len(fps)] if b is None else [])]  # the last bucket may go on in the next batch
-            out = []
-            for s, e in zip(edges, edges[1:]):
-                if (root[s:e] != root[s]).any():
-                    across = Across(root[s:e])
-                    open_bits = [i for i in range(64) if not masks[which[s]] >> i & 1]
-                    link_bucket(fps[s:e].view(np.uint64), np.arange(e - s), open_bits, across, radius, bucket)
-                    out += [(fps[s + x], root[s + x], fps[s + y], root[s + y]) for x, y in across.found]
-            held = [x[edges[-1] :] for x in held]
-            a = np.array(out, dtype=np.int64).reshape(-1, 4)
-            yield pa.RecordBatch.from_arrays([pa.array(a[:, i]) for i in range(4)], names=["a", "x", "b", "y"])
-
-    keyed = rows.select("fp", "root", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(signed(m))) for m in masks])).alias("which", "key"))
-    dealt = keyed.repartition("which", "key").sortWithinPartitions("which", "key", "fp", "root").select("which", "fp", "root")
-    return dealt.mapInArrow(run, "a long, x long, b long, y long").distinct()
-
-
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
     """One row per document: doc_id, fingerprint, component_id."""
     printed = durable(fingerprints(docs, shingle))
@@ -245,14 +202,18 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGL
     return printed.join(mapped, "fp").select("doc_id", hex16(F.col("fp")).alias("fingerprint"), "component_id")
 
 
+def contents(w: Words) -> list[int]:
+    """A hash of each row's word sequence."""
+    return [xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 7) for i, j in zip(w.first, w.first[1:])]
+
+
 def bag_fingerprints(seeds: int):
-    """Over (doc_id, text): a hash of the lower-case word sequence, and ``seeds`` independent SimHashes of its single words."""
+    """Over (doc_id, text): a hash of the normalised word sequence, ``seeds`` independent SimHashes of its single words, and their number."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (part for batch in batches for part in slices(batch)):
-            w = words(b.column(1), LOWER)
-            content = [xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 7) for i, j in zip(w.first, w.first[1:])]
-            columns = [b.column(0), pa.array(np.array(content, dtype=np.uint64).view(np.int64))]
+            w = words(b.column(1), PLAIN)
+            columns = [b.column(0), pa.array(np.array(contents(w), dtype=np.uint64).view(np.int64))]
             for seed in range(seeds):
                 hashed = mix(w.hash ^ np.uint64(1 + seed)).view(np.uint8).reshape(-1, 8)
                 fps = np.zeros((b.num_rows, 8), dtype=np.uint8)
@@ -261,7 +222,7 @@ def bag_fingerprints(seeds: int):
                         ones = sum(np.unpackbits(hashed[k : min(k + 100_000, j)], axis=1, bitorder="little").sum(axis=0, dtype=np.int64) for k in range(i, j, 100_000))
                         fps[row] = np.packbits(2 * ones > j - i, bitorder="little")
                 columns.append(pa.array(fps.view(np.int64).ravel()))
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "content", *[f"f{k}" for k in range(seeds)]])
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(w.count())], names=["doc_id", "content", *[f"f{k}" for k in range(seeds)], "n_words"])
 
     return run
 
@@ -271,86 +232,181 @@ def content_texts(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (part for batch in batches for part in slices(batch, 0)):
-            w = words(b.column(0), LOWER)
-            content = [xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 7) for i, j in zip(w.first, w.first[1:])]
-            yield pa.RecordBatch.from_arrays([pa.array(np.array(content, dtype=np.uint64).view(np.int64)), b.column(0)], names=["content", "text"])
+            content = np.array(contents(words(b.column(0), PLAIN)), dtype=np.uint64)
+            yield pa.RecordBatch.from_arrays([pa.array(content.view(np.int64)), b.column(0)], names=["content", "text"])
 
     return docs.select("text").mapInArrow(run, "content long, text string")
 
 
-def verified_pairs(size: int, similarity: float):
-    """Over (root, lo, hi, content, partners, text) sorted by the first three: the pairs (content, partner), both in rows of the same first
-    three, whose full sets of shingles of ``size`` words (of the whole text if it is shorter) are at least ``similarity`` alike."""
+class Overlaps:
+    """Exact shingle similarities of one set against all sets of a block, by an inverted index."""
+
+    def __init__(self, sets: list[np.ndarray]):
+        size = np.array([len(s) for s in sets])
+        every = np.concatenate(sets)
+        known, number = np.unique(every, return_inverse=True)
+        order = np.argsort(number, kind="stable")
+        self.size, self.row = size, np.repeat(np.arange(len(sets)), size)[order]
+        self.begin = np.concatenate([[0], np.cumsum(np.bincount(number, minlength=len(known)))])
+        self.known = known
+
+    def of(self, wanted: np.ndarray) -> np.ndarray:
+        at = C.lookup(self.known, wanted)
+        at = at[at < len(self.known)]
+        lo, n = self.begin[at], self.begin[at + 1] - self.begin[at]
+        places = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        shared = np.bincount(self.row[places], minlength=len(self.size))
+        return shared / np.maximum(self.size + len(wanted) - shared, 1)
+
+
+def alike(fps: np.ndarray, sets: list[np.ndarray], label: np.ndarray, asks: np.ndarray, answers: np.ndarray, similarity: float, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """(group label, degree) of every row: rows of a label are one group already; an asking and an answering row join theirs if
+    one of their fingerprints is within ``radius`` bits and their shingle sets are ``similarity`` alike."""
+    known, own = np.unique(label, return_inverse=True)
+    group, degree, to = np.arange(len(known)), np.zeros(len(label), dtype=np.int64), np.flatnonzero(answers)
+    if not len(to):
+        return label, degree
+    overlaps = Overlaps([sets[i] for i in to]) if len(to) > 8 else None
+    for i in np.flatnonzero(asks):
+        near = (np.bitwise_count(fps[to] ^ fps[i]) <= radius).any(axis=1) & (to != i)
+        if not near.any():
+            continue
+        if overlaps is None:
+            good = np.array([j for j in to[near] if (x := len(np.intersect1d(sets[i], sets[j], assume_unique=True))) >= similarity * (len(sets[i]) + len(sets[j]) - x)], dtype=np.int64)
+        else:
+            good = to[near & (overlaps.of(sets[i]) >= similarity)]
+        degree[i] += len(good)
+        joined = np.unique(group[own[np.append(good, i)]])
+        if len(joined) > 1:
+            group[np.isin(group, joined)] = joined[0]
+    return known[group[own]], degree
+
+
+def judged(seeds: int, size: int, similarity: float, radius: int):
+    """Over rows (root, p, q, kind, content, label, fps, text) sorted by the first three: label and degree of each row of equal first three.
+
+    kind 0 asks only, 1 answers only, 2 both. A row's set is that of its shingles of ``size`` words, or the whole text if it is shorter.
+    """
+
+    def settle(rows: list[tuple]):
+        kind, content, label = (np.array(x) for x in list(zip(*rows))[:3])
+        sets = [r[4] for r in rows]
+        fps = np.array([r[3] for r in rows], dtype=np.int64).view(np.uint64).reshape(-1, seeds)
+        found, degree = alike(fps, sets, label, kind != 1, kind != 0, similarity, radius)
+        return zip(content.tolist(), label.tolist(), found.tolist(), degree.tolist())
 
-    def alike(x: np.ndarray, y: np.ndarray) -> bool:
-        shared = len(np.intersect1d(x, y, assume_unique=True))
-        return shared >= similarity * (len(x) + len(y) - shared)
+    def batch(out: list[tuple]):
+        columns = list(zip(*out)) or [[]] * 4
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["content", "label", "found", "degree"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, sets, asked = None, {}, []
-        for b in chain((part for batch in batches for part in slices(batch, 5)), [None]):
-            good = []
-            if b is None:
-                rows = [(None, None, None, None, None)]
-            else:
-                w = words(b.column(5), LOWER)
-                grams = runs(w, size)
-                rows = zip(zip(*(b.column(i).to_pylist() for i in range(3))), b.column(3).to_pylist(), b.column(4).to_pylist(), w.first, w.first[1:])
-            for key, content, partners, i, j in rows:
+        last, rows, out = None, [], []
+        for b in (part for whole in batches for part in slices(whole, 7)):
+            w = words(b.column(7), PLAIN)
+            grams = runs(w, size)
+            keys = zip(*(b.column(i).to_pylist() for i in range(3)))
+            for key, kind, content, label, fps, i, j in zip(keys, *(b.column(k).to_pylist() for k in range(3, 7)), w.first, w.first[1:]):
                 if key != last:
-                    good += [(x, y) for x, y in asked if alike(sets[x], sets[y])]
-                    last, sets, asked = key, {}, []
-                if key is not None:
-                    sets[content] = np.unique(grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64))
-                    asked += [(content, y) for y in partners]
-            out = np.array(good, dtype=np.int64).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(out[:, 0]), pa.array(out[:, 1])], names=["a", "b"])
+                    if rows:
+                        out += settle(rows)
+                    last, rows = key, []
+                grams_of = grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64)
+                rows.append((kind, content, label, fps, np.unique(grams_of)))
+            if len(out) > 10_000:
+                yield batch(out)
+                out = []
+        if rows:
+            out += settle(rows)
+        yield batch(out)
 
     return run
 
 
-def verify(pairs: DataFrame, heads: DataFrame, docs: DataFrame, size: int, similarity: float) -> DataFrame:
-    """(a, b): those of the ``pairs`` of contents that are similar, decided on their whole texts.
+def small(df: DataFrame):
+    """A hint for a join with ``df``: broadcast it if it is below a size that was counted."""
+    return F.broadcast if df.count() <= BROADCAST_ROWS else lambda x: x
 
-    Texts travel, as they are smaller than their sets. The members of a component of ``pairs`` are dealt to blocks of about ``BLOCK``;
-    the pairs of two blocks are one key, so a text goes once to each key and a small component is one key.
+
+def judge(rows: DataFrame, seeds: int, size: int, similarity: float, radius: int) -> DataFrame:
+    """(content, label, found, degree) of ``rows`` as ``judged`` takes them."""
+    dealt = rows.repartition("root", "p", "q").sortWithinPartitions("root", "p", "q").select("root", "p", "q", "kind", "content", "label", "fps", "text")
+    return stored(dealt.mapInArrow(judged(seeds, size, similarity, radius), "content long, label long, found long, degree long"))
+
+
+def verified_links(pairs: DataFrame, heads: DataFrame, docs: DataFrame, size: int, similarity: float, seeds: int, radius: int, block: int) -> DataFrame:
+    """(a, b): links whose closure is that of all similar pairs of contents with a fingerprint within ``radius`` bits.
+
+    Candidates are the components of ``pairs``. One of up to ``block`` contents is settled in one task, whole texts in hand, so a text travels
+    once. A larger one is cut into blocks, in three passes: each block by itself; the best linked content of every group found so far
+    against all blocks; then everything outside the component's largest group against all blocks, so that no pair of different groups
+    is left untested.
     """
-    hint = F.broadcast if pairs.count() <= BROADCAST_ROWS // 2 else lambda df: df
     rooted = components(pairs)
-    blocks = rooted.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK).alias("n"))
-    dealt = durable(rooted.join(hint(blocks), "root").select("node", "root", F.pmod("node", "n").alias("block")))
-    of_a, of_b = dealt.withColumnsRenamed({"node": "a", "block": "p"}), dealt.select(F.col("node").alias("b"), F.col("block").alias("q"))
-    keyed = pairs.join(hint(of_a), "a").join(hint(of_b), "b").select("root", F.least("p", "q").alias("lo"), F.greatest("p", "q").alias("hi"), "a", "b")
-    sides = keyed.select("root", "lo", "hi", F.explode(F.array(F.struct(F.col("a").alias("content"), F.col("b").alias("partner")), F.struct(F.col("b").alias("content"), F.lit(None).cast("long").alias("partner")))).alias("s"))
-    sides = durable(sides.groupBy("root", "lo", "hi", F.col("s.content").alias("content")).agg(F.collect_set("s.partner").alias("partners")))
-    ids = heads.join(hint(dealt.select(F.col("node").alias("content"))), "content", "left_semi").select(F.col("head").alias("id")).distinct()
-    rows = docs.join(hint(ids), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
-    wanted = content_texts(rows).join(hint(dealt.select(F.col("node").alias("content"))), "content", "left_semi").dropDuplicates(["content"])
-    both = wanted.join(hint(sides), "content").select("root", "lo", "hi", "content", "partners", "text")
-    both = both.repartition("root", "lo", "hi").sortWithinPartitions("root", "lo", "hi")
-    return durable(both.mapInArrow(verified_pairs(size, similarity), "a long, b long"))
-
-
-def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
+    rooted = rooted.join(heads, rooted["node"] == heads["content"]).select("root", "content", "head", "n_words", F.array(*[f"f{k}" for k in range(seeds)]).alias("fps"))
+    rooted = stored(rooted)
+    parts = F.greatest(F.ceil(F.count(F.lit(1)) / block), F.ceil(F.sum("n_words") / BLOCK_WORDS)).cast("int")
+    sizes = stored(rooted.groupBy("root").agg(parts.alias("parts")))
+    dealt = rooted.join(small(sizes)(sizes), "root").withColumn("p", F.pmod(F.xxhash64("content"), "parts").cast("int"))
+    ids = rooted.select(F.col("head").alias("id")).distinct()
+    some = docs.join(small(ids)(ids), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
+    wanted = rooted.select("content")
+    texts = content_texts(some).join(small(wanted)(wanted), "content", "left_semi").dropDuplicates(["content"])
+    members = dealt.join(texts, "content").select("root", "parts", "p", "content", "fps", "text")
+    large = sizes.filter("parts > 1")
+    if large.isEmpty():
+        first = judge(members.withColumns({"q": F.lit(0), "kind": F.lit(2), "label": F.col("content")}), seeds, size, similarity, radius)
+        return first.filter("found <> content").select(F.col("found").alias("a"), F.col("content").alias("b"))
+    members = stored(members)
+    first = judge(members.withColumns({"q": F.lit(0), "kind": F.lit(2), "label": F.col("content")}), seeds, size, similarity, radius)
+    links = first.filter("found <> content").select(F.col("found").alias("a"), F.col("content").alias("b"))
+    held = members.join(first.select("content", F.col("found").alias("label"), "degree"), "content").filter("parts > 1")
+    held = stored(held)
+    best = held.groupBy("root", "label").agg(F.max_by("content", F.struct("degree", "content")).alias("content"), F.count(F.lit(1)).alias("n"))
+    links = durable(links.unionAll(across(held, best.filter("n > 1").select("root", "content"), seeds, size, similarity, radius, block)))
+    merged = components(links)
+    held = stored(relabelled(held, merged))
+    weight = held.groupBy("root", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("root").agg(F.max_by("label", F.struct("n", "label")).alias("main"))
+    rest = held.join(small(weight)(weight), "root").filter("label <> main").select("root", "content")
+    return links.unionAll(across(held, rest, seeds, size, similarity, radius, block))
+
+
+def relabelled(held: DataFrame, merged: DataFrame) -> DataFrame:
+    """``held`` with each content's group in ``merged`` as its label."""
+    groups = merged.select(F.col("node").alias("content"), F.col("root").alias("group"))
+    return held.join(groups, "content", "left").withColumn("label", F.coalesce("group", "content")).drop("group")
+
+
+def across(held: DataFrame, asking: DataFrame, seeds: int, size: int, similarity: float, radius: int, block: int) -> DataFrame:
+    """Links between the labels of ``asking`` contents and of all contents of the same root."""
+    asking = stored(asking)
+    counts = stored(asking.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("asked")))
+    rows = held.join(small(counts)(counts), "root")
+    hint = small(asking)
+    asks = rows.join(hint(asking.select("content")), "content", "left_semi").withColumn("q", F.pmod(F.xxhash64(F.lit(5), "content"), "asked").cast("int"))
+    asks = asks.withColumn("p", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumn("kind", F.lit(0))
+    answers = rows.withColumn("q", F.explode(F.sequence(F.lit(0), F.col("asked") - 1))).withColumn("kind", F.lit(1))
+    found = judge(asks.select("root", "p", "q", "kind", "content", "label", "fps", "text").unionByName(answers.select("root", "p", "q", "kind", "content", "label", "fps", "text")), seeds, size, similarity, radius)
+    return found.filter("found <> label").select(F.col("found").alias("a"), F.col("label").alias("b")).distinct()
+
+
+def similar_documents(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3, radius: int = RADIUS, block: int = BLOCK) -> DataFrame:
     """doc_id and component_id, where a link is a shingle similarity (Jaccard, ``size`` words) of at least ``similarity``."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return similar_rows(docs, size, similarity, seeds, radius).select("doc_id", "component_id")
+    return similar_rows(docs, size, similarity, seeds, radius, block).select("doc_id", "component_id")
 
 
-def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3, radius: int = RADIUS) -> DataFrame:
+def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3, radius: int = RADIUS, block: int = BLOCK) -> DataFrame:
     """doc_id, content, root and component_id of each row: root is the component's own key, component_id its smallest doc_id.
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
-    independent fingerprints of single words, each searched with the pivot tables, and are verified on the full sets of their shingles.
-    A first pass verifies a spanning forest of the candidates. As a link of a forest that fails may hide others, a second pass verifies
-    every candidate pair whose two contents the first left in different groups; pairs inside a group cannot change the result.
-    Equal word sequences collapse first; ``content``, the hash of the word sequence, stands for them, so that null and repeated
-    doc_ids mix nothing up.
+    independent fingerprints of single words (lower case, letters and digits), each searched with the pivot tables; every candidate
+    pair is decided on its full sets of shingles. Equal word sequences collapse first; ``content``, the hash of the word
+    sequence, stands for them, so that null and repeated doc_ids mix nothing up.
     """
     names = [f"f{k}" for k in range(seeds)]
     kind = docs.schema["doc_id"].dataType.simpleString()
-    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), f"doc_id {kind}, content long, " + ", ".join(f"{n} long" for n in names)))
-    heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in names]))
+    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), f"doc_id {kind}, content long, " + ", ".join(f"{n} long" for n in names) + ", n_words long"))
+    heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in [*names, "n_words"]]))
     pairs = None
     for n in names:
         reps = durable(heads.groupBy(F.col(n).alias("fp")).agg(F.min("content").alias("rep")))
@@ -359,43 +415,21 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
         near = near.join(reps.withColumnsRenamed({"fp": "a", "rep": "x"}), "a").join(reps.withColumnsRenamed({"fp": "b", "rep": "y"}), "b")
         found = same.unionAll(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
         pairs = found if pairs is None else pairs.unionAll(found)
-    pairs = durable(pairs.filter("a <> b").distinct())
-    links = verify(pairs, heads, docs, size, similarity)
+    links = verified_links(pairs, heads, docs, size, similarity, seeds, radius, block)
     rooted = components(links)
-    more = missed_pairs(pairs, heads, rooted, names, radius)
-    if not more.isEmpty():
-        rooted = components(links.unionAll(verify(more, heads, docs, size, similarity)))
     mapped = heads.join(rooted, heads["content"] == rooted["node"], "left").select("content", "head", F.coalesce("root", "content").alias("root"))
     mapped = durable(mapped)
     ids = mapped.groupBy("root").agg(F.min("head").alias("component_id"))
     return printed.select("doc_id", "content").join(mapped.select("content", "root").join(ids, "root"), "content")
 
 
-def missed_pairs(pairs: DataFrame, heads: DataFrame, rooted: DataFrame, names: list[str], radius: int) -> DataFrame:
-    """(a, b): all candidate pairs of contents of different roots that are not among the ``pairs``. A content that has a
-    candidate at all is in ``pairs``, so only those take part."""
-    touched = pairs.select(F.explode(F.array("a", "b")).alias("content")).distinct()
-    touched = heads.join(touched, "content", "left_semi").join(rooted, F.col("content") == rooted["node"], "left")
-    touched = durable(touched.select("content", *names, F.coalesce("root", "content").alias("root")))
-    found = None
-    for n in names:
-        members = touched.select("content", F.col(n).alias("fp"), "root")
-        across = links_across(members.select("fp", "root").distinct(), radius)
-        left = across.join(members.select(F.col("fp").alias("a"), F.col("root").alias("x"), F.col("content").alias("c")), ["a", "x"])
-        both = left.join(members.select(F.col("fp").alias("b"), F.col("root").alias("y"), F.col("content").alias("d")), ["b", "y"])
-        part = both.select(F.least("c", "d").alias("a"), F.greatest("c", "d").alias("b"))
-        found = part if found is None else found.unionAll(part)
-    tried = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    return durable(found.distinct().join(tried, ["a", "b"], "left_anti"))
-
-
-def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int = 3) -> DataFrame:
     """``docs`` with one row of each component of similar documents, that of the smallest doc_id (null last); all columns stay.
 
     A row is known by its doc_id and the hash of its text, so rows that share a null or repeated doc_id are decided each on its own text.
     """
     keys = {"row_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)), "row_null": F.col("doc_id").isNull(), "row_text": F.xxhash64(F.col("text").cast("string"))}
-    rows = similar_rows(docs.select(F.struct(*[c.alias(n) for n, c in keys.items()]).alias("doc_id"), F.col("text").cast("string").alias("text")), size, similarity)
+    rows = similar_rows(docs.select(F.struct(*[c.alias(n) for n, c in keys.items()]).alias("doc_id"), F.col("text").cast("string").alias("text")), size, similarity, seeds)
     kept = rows.groupBy("root").agg(F.min(F.struct("doc_id.row_null", "doc_id.row_id", "doc_id.row_text")).alias("k")).select("k.*")
     mine = docs.withColumns({n: c for n, c in keys.items()}).join(kept, list(keys), "left_semi")
     # Rows of one key have the same id and text.

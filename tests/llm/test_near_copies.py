@@ -63,6 +63,32 @@ def test_groups_of_many_edited_copies(spark):
     assert got == plain_components(rows)
 
 
+def test_groups_larger_than_a_block(spark):
+    """The passes over blocks find what one block finds: a star of copies, a chain of edits, and a family below the threshold."""
+    rng, rows = random.Random(6), []
+    for g, edits in enumerate((5, 9)):
+        base = [f"v{rng.randrange(3000)}" for _ in range(300)]
+        rows += [(1000 * g, " ".join(base)), *((1000 * g + k, edited(rng, base, rng.randrange(edits, edits + 3))) for k in range(1, 41))]
+    chain = [f"v{rng.randrange(3000)}" for _ in range(300)]
+    for k in range(40):
+        rows.append((5000 + k, " ".join(chain)))
+        chain[rng.randrange(300)] = f"step{k}"
+        chain[rng.randrange(300)] = f"next{k}"
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = plain_components(rows)
+    assert 40 < sum(d != c for d, c in want.items()) < 110
+    for block in (6, 25):
+        assert {r.doc_id: r.component_id for r in S.similar_documents(docs, block=block).collect()} == want
+
+
+def test_case_and_punctuation_make_no_difference(spark):
+    rng = random.Random(4)
+    words = [f"v{rng.randrange(3000)}" for _ in range(60)]
+    rows = [(1, " ".join(words)), (2, ". ".join(words).upper()), (3, " ".join(reversed(words))), (4, " ".join(words[:30]))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.component_id for r in S.similar_documents(docs).collect()} == {1: 1, 2: 1, 3: 3, 4: 4}
+
+
 def test_null_and_repeated_ids(spark):
     rng = random.Random(8)
     texts = [" ".join(f"v{rng.randrange(3000)}" for _ in range(80)) for _ in range(12)]
