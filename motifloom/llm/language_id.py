@@ -28,7 +28,7 @@ from motifloom.llm import contexts as C
 from motifloom.llm.common import documents
 from motifloom.llm.words import byte_table, slices, words
 
-DEPTH, SAMPLE, UNKNOWN = 5, 1500, "und"
+DEPTH, SAMPLE, UNKNOWN, MOST_BITS = 5, 1500, "und", 8.0
 BATCH_BYTES = 1 << 22
 
 
@@ -149,16 +149,21 @@ def identify(docs: DataFrame, trees: Trees | None) -> DataFrame:
     return docs.select("doc_id", "text", has_letter(F.col("text")).alias("lettered")).mapInArrow(run, f"doc_id {kind}, lang_pred string, score double, code_bits double")
 
 
-def keep_identified(docs: DataFrame, trees: Trees | None, least: float = 0.5) -> DataFrame:
-    """``docs`` without those whose language is unknown or has a score below ``least``; all columns stay."""
+def keep_identified(docs: DataFrame, trees: Trees | None, least: float = 0.5, most_bits: float = MOST_BITS) -> DataFrame:
+    """``docs`` without those whose language is unknown, has a share below ``least``, or codes them with over ``most_bits`` bits a byte.
+
+    The share only compares the learned languages with one another, so text of no learned language has a winner too. Its code length
+    tells it apart: a text that its best language codes longer than the 8 bits a byte of no model at all (random letters, other scripts,
+    encoded data) is in none of them. All columns stay.
+    """
     if trees is None:
         return docs.limit(0)
     model, at = docs.sparkSession.sparkContext.broadcast(trees), docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (part for batch in batches for part in slices(batch, at, BATCH_BYTES)):
-            names, share, _ = predict(model.value, b.column(at), np.ones(b.num_rows, dtype=bool))
-            yield b.filter(pa.array(share >= least))
+            _, share, bits = predict(model.value, b.column(at), np.ones(b.num_rows, dtype=bool))
+            yield b.filter(pa.array((share >= least) & (bits <= most_bits)))
 
     return docs.filter(has_letter(F.col("text"))).mapInArrow(run, docs.schema)
 

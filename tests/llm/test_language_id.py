@@ -1,6 +1,8 @@
 """Code lengths against a plain implementation, and held-out accuracy."""
 
+import base64
 import math
+import random
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -64,3 +66,15 @@ def test_held_out_accuracy_and_edge_cases(spark):
     assert [g[1] for g in got[:3]] == ["und"] * 3 and got[3][1] == "en" and all(0 <= g[2] <= 1 for g in got) and len(got) == 6
     none = spark.createDataFrame([], odd.schema)
     assert L.learn(none) is None and L.identify(none, None).count() == 0 and L.identify(none, trees).count() == 0
+
+
+def test_text_of_no_learned_language_is_rejected(spark):
+    rng, letters = random.Random(3), "abcdefghijklmnopqrstuvwxyz"
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    junk = [" ".join("".join(rng.choices(letters, k=rng.randrange(2, 10))) for _ in range(60)), base64.b64encode(rng.randbytes(600)).decode(), "敏捷的棕色狐狸跳过懒狗 " * 10, "Съешь же ещё этих мягких булок да выпей чаю " * 5]
+    odd = spark.createDataFrame([(90_000 + i, t, "en", "s", len(t)) for i, t in enumerate(junk)], docs.schema)
+    both = docs.unionByName(odd)
+    trees = L.learn(docs)
+    assert {r.lang_pred for r in L.identify(odd, trees).collect()} <= {"en", "de", "es", "fr"}
+    kept = {r.doc_id for r in L.keep_identified(both, trees).collect()}
+    assert kept == {r.doc_id for r in docs.collect()}
