@@ -14,10 +14,12 @@ from motifloom.llm.common import stored
 
 #: Near-duplicate stages on word shingles take five words and this similarity.
 SHINGLE, SIMILARITY = 5, 0.8
+#: Independent fingerprints that candidates come from.
+FINGERPRINTS = 4
 
 
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 5: documents of no learned language, and those without letters, go."""
+    """Operator 5: documents of no learned language (by code length), and those without letters, go."""
     return language_id.keep_identified(docs, language_id.learn(docs))
 
 
@@ -29,7 +31,7 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 7: one document of each group stays."""
-    return simhash_dedup.keep_one(docs, SHINGLE, SIMILARITY)
+    return simhash_dedup.keep_one(docs, SHINGLE, SIMILARITY, FINGERPRINTS)
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
