@@ -22,7 +22,7 @@ smallest non-null doc_id (null if there is none); an empty table gives no rows;
 from __future__ import annotations
 
 from collections.abc import Iterator
-from itertools import combinations
+from itertools import chain, combinations
 
 import numpy as np
 import pyarrow as pa
@@ -39,6 +39,9 @@ RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
 SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
 #: Near copies: contents and words of a block that a task holds.
 BLOCK, BLOCK_WORDS = 2048, 4_000_000
+#: Min-hashes of 32 bits. Two texts of similarity s share none with probability (1 - s) ** LANES: 3 in a million at 0.8.
+LANES = 8
+LANE_FACTORS = (np.arange(1, LANES + 1, dtype=np.uint64) * np.uint64(0xBF58476D1CE4E5B9)) | np.uint64(1)
 #: Words of near copies are runs of letters, digits and bytes outside ASCII.
 PLAIN = byte_table(lower=True, words_only=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
@@ -227,6 +230,35 @@ def bag_fingerprints(seeds: int):
     return run
 
 
+def sets_of(w: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(shingle hashes, offsets by row): all runs of ``size`` words of each row, the whole row where it has fewer."""
+    grams, n = runs(w, size), w.count()
+    many = np.maximum(n - size + 1, 1)
+    offset = np.concatenate([[0], np.cumsum(many)])
+    out = np.empty(int(offset[-1]), np.uint64)
+    inner = np.arange(len(out)) - np.repeat(offset[:-1], many)
+    enough = np.repeat(n >= size, many)
+    out[enough] = grams[(np.repeat(w.first[:-1], many) + inner)[enough]]
+    for row in np.flatnonzero(n < size):
+        out[offset[row]] = xxhash.xxh64_intdigest(w.hash[w.first[row] : w.first[row + 1]].tobytes(), 9)
+    return out, offset
+
+
+def sketched(seeds: int, size: int):
+    """As ``bag_fingerprints``, and ``LANES`` min-hashes of the shingles of ``size`` words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for batch in batches for part in slices(batch)):
+            w = words(b.column(1), PLAIN)
+            shingles, offset = sets_of(w, size)
+            least = [np.minimum.reduceat(shingles * factor, offset[:-1]) >> np.uint64(32) for factor in LANE_FACTORS]
+            lanes = pa.ListArray.from_arrays(pa.array(np.arange(b.num_rows + 1, dtype=np.int32) * LANES), pa.array(np.stack(least, axis=1).ravel().astype(np.int64)))
+            for plain in bag_fingerprints(seeds)([b]):
+                yield pa.RecordBatch.from_arrays([*plain.columns, lanes], names=[*plain.schema.names, "lanes"])
+
+    return run
+
+
 def content_texts(docs: DataFrame) -> DataFrame:
     """(content, text) of every row, content as in ``bag_fingerprints``."""
 
@@ -302,16 +334,14 @@ def judged(seeds: int, size: int, similarity: float, radius: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, rows, out = None, [], []
         for b in (part for whole in batches for part in slices(whole, 7)):
-            w = words(b.column(7), PLAIN)
-            grams = runs(w, size)
+            shingles, offset = sets_of(words(b.column(7), PLAIN), size)
             keys = zip(*(b.column(i).to_pylist() for i in range(3)))
-            for key, kind, content, label, fps, i, j in zip(keys, *(b.column(k).to_pylist() for k in range(3, 7)), w.first, w.first[1:]):
+            for key, kind, content, label, fps, i, j in zip(keys, *(b.column(k).to_pylist() for k in range(3, 7)), offset, offset[1:]):
                 if key != last:
                     if rows:
                         out += settle(rows)
                     last, rows = key, []
-                grams_of = grams[i : j - size + 1] if j - i >= size else np.array([xxhash.xxh64_intdigest(w.hash[i:j].tobytes(), 9)], np.uint64)
-                rows.append((kind, content, label, fps, np.unique(grams_of)))
+                rows.append((kind, content, label, fps, np.unique(shingles[i:j])))
             if len(out) > 10_000:
                 yield batch(out)
                 out = []
@@ -322,6 +352,55 @@ def judged(seeds: int, size: int, similarity: float, radius: int):
     return run
 
 
+def lane_links(seeds: int, radius: int):
+    """Over (lane, content, fps) sorted by lane: a spanning forest, per lane, of the contents within ``radius`` bits on some fingerprint."""
+
+    def settle(content: np.ndarray, fps: np.ndarray) -> list[tuple]:
+        forest, rows = Forest(len(content)), np.arange(len(content))
+        for k in range(seeds):
+            link_block(np.ascontiguousarray(fps[:, k]), rows, forest, radius)
+        return [(int(content[x]), int(content[y])) for x, y in forest.links]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for b in chain(batches, [None]):
+            if b is not None and b.num_rows:
+                new = (b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).flatten().to_numpy().view(np.uint64).reshape(-1, seeds))
+                held = new if held is None else tuple(np.concatenate(x) for x in zip(held, new))
+            if held is None:
+                continue
+            lane, content, fps = held
+            edges = [0, *(np.flatnonzero(np.diff(lane)) + 1).tolist(), *([len(lane)] if b is None else [])]  # the last lane may go on
+            out = [link for s, e in zip(edges, edges[1:]) if e - s > 1 for link in settle(content[s:e], fps[s:e])]
+            held = tuple(x[edges[-1] :] for x in held)
+            a = np.array(out, dtype=np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([pa.array(a[:, 0]), pa.array(a[:, 1])], names=["a", "b"])
+
+    return run
+
+
+def candidate_links(heads: DataFrame, seeds: int, radius: int, most: int = BUCKET) -> DataFrame:
+    """(a, b): links whose closure holds every pair of contents that share a min-hash and are within ``radius`` bits on a fingerprint.
+
+    A min-hash shared by up to ``most`` contents is settled in one task, with the pivot table of each fingerprint. One shared by more (a passage
+    of a large part of the corpus) is divided by the fingerprints' bit blocks; contents that share it and a block key are linked
+    through the smallest of them, which is a map-side combined minimum however many they are.
+    """
+    fps = F.array(*[f"f{k}" for k in range(seeds)])
+    each = stored(heads.select(F.explode("lanes").alias("lane"), "content", fps.alias("fps")))
+    sizes = stored(each.groupBy("lane").agg(F.count(F.lit(1)).alias("n")).filter("n > 1"))
+    rows = each.join(small(sizes)(sizes), "lane")
+    cold = rows.filter(F.col("n") <= most).select("lane", "content", "fps").repartition("lane").sortWithinPartitions("lane")
+    links = cold.mapInArrow(lane_links(seeds, radius), "a long, b long").distinct()
+    if sizes.filter(F.col("n") > most).isEmpty():
+        return links
+    masks = block_masks(heads.count(), radius)
+    keys = F.array(*[F.xxhash64("lane", F.lit(k), F.lit(i), F.col("fps")[k].bitwiseAND(F.lit(signed(m)))) for k in range(seeds) for i, m in enumerate(masks)])
+    hot = durable(rows.filter(F.col("n") > most).select(F.explode(keys).alias("key"), "content"))
+    least = durable(hot.groupBy("key").agg(F.min("content").alias("least"), F.max("content").alias("most")).filter("least <> most").select("key", "least"))
+    return links.unionAll(hot.join(least, "key").filter("content <> least").select(F.col("least").alias("a"), F.col("content").alias("b")))
+
+
 def small(df: DataFrame):
     """A hint for a join with ``df``: broadcast it if it is below a size that was counted."""
     return F.broadcast if df.count() <= BROADCAST_ROWS else lambda x: x
@@ -399,22 +478,16 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
     """doc_id, content, root and component_id of each row: root is the component's own key, component_id its smallest doc_id.
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
-    independent fingerprints of single words (lower case, letters and digits), each searched with the pivot tables; every candidate
-    pair is decided on its full sets of shingles. Equal word sequences collapse first; ``content``, the hash of the word
+    independent fingerprints of single words (lower case, letters and digits), searched with the pivot tables among texts that share one of
+    ``LANES`` min-hashes of their shingles (long texts of one language come within three bits of one another and have none in common); every
+    candidate pair is decided on its full sets of shingles. Equal word sequences collapse first; ``content``, the hash of the word
     sequence, stands for them, so that null and repeated doc_ids mix nothing up.
     """
     names = [f"f{k}" for k in range(seeds)]
     kind = docs.schema["doc_id"].dataType.simpleString()
-    printed = stored(docs.mapInArrow(bag_fingerprints(seeds), f"doc_id {kind}, content long, " + ", ".join(f"{n} long" for n in names) + ", n_words long"))
-    heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in [*names, "n_words"]]))
-    pairs = None
-    for n in names:
-        reps = durable(heads.groupBy(F.col(n).alias("fp")).agg(F.min("content").alias("rep")))
-        same = heads.join(reps, heads[n] == reps["fp"]).filter("content <> rep").select(F.col("rep").alias("a"), F.col("content").alias("b"))
-        near = fingerprint_links(reps.select("fp"), radius)
-        near = near.join(reps.withColumnsRenamed({"fp": "a", "rep": "x"}), "a").join(reps.withColumnsRenamed({"fp": "b", "rep": "y"}), "b")
-        found = same.unionAll(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
-        pairs = found if pairs is None else pairs.unionAll(found)
+    printed = stored(docs.mapInArrow(sketched(seeds, size), f"doc_id {kind}, content long, " + ", ".join(f"{n} long" for n in names) + ", n_words long, lanes array<long>"))
+    heads = stored(printed.groupBy("content").agg(F.min("doc_id").alias("head"), *[F.min(n).alias(n) for n in [*names, "n_words", "lanes"]]))
+    pairs = candidate_links(heads, seeds, radius)
     links = verified_links(pairs, heads, docs, size, similarity, seeds, radius, block)
     rooted = components(links)
     mapped = heads.join(rooted, heads["content"] == rooted["node"], "left").select("content", "head", F.coalesce("root", "content").alias("root"))

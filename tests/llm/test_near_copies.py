@@ -99,3 +99,32 @@ def test_null_and_repeated_ids(spark):
     items = spark.createDataFrame([(1, " ".join(texts[2].split()[10:60])), (2, texts[6])], "item_id long, text string")
     left = [(str(d), t) for d, t in rows if t not in (texts[2], texts[6])]
     assert sorted((str(r.doc_id), r.text) for r in decontamination.decontaminate(docs, items).collect()) == sorted(left)
+
+
+def test_candidates_of_hot_min_hashes(spark):
+    """Dividing a shared min-hash by bit blocks loses no candidate of the brute force."""
+    rng, rows = random.Random(12), []
+    passage = " ".join(f"p{k}" for k in range(60))
+    for g in range(60):
+        base = [f"v{rng.randrange(3000)}" for _ in range(80)]
+        rows += [(10 * g, passage + " " + " ".join(base)), (10 * g + 1, passage + " " + edited(rng, base, 2)), (10 * g + 2, passage + " " + edited(rng, base, 40))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    names = ["f0", "f1", "f2"]
+    printed = docs.mapInArrow(S.sketched(3, 5), "doc_id long, content long, f0 long, f1 long, f2 long, n_words long, lanes array<long>")
+    heads = printed.select("content", "doc_id", *names, "lanes").cache()
+    of = {r.content: r.doc_id for r in heads.collect()}
+    want = plain_components(rows)
+    assert sum(d != c for d, c in want.items()) >= 55
+    for most in (2048, 10):
+        parent = {d: d for d, _ in rows}
+
+        def find(x):
+            while parent[x] != x:
+                x = parent[x]
+            return x
+
+        links = S.candidate_links(heads, 3, S.RADIUS, most).collect()
+        assert len(links) < 40 * len(rows)
+        for r in links:
+            parent[find(of[r.a])] = find(of[r.b])
+        assert all(find(d) == find(c) for d, c in want.items())
