@@ -379,7 +379,7 @@ def lane_links(seeds: int, radius: int):
     return run
 
 
-def candidate_links(heads: DataFrame, seeds: int, radius: int, most: int = BUCKET) -> DataFrame:
+def candidate_links(heads: DataFrame, seeds: int, radius: int, most: int = 256) -> DataFrame:
     """(a, b): links whose closure holds every pair of contents that share a min-hash and are within ``radius`` bits on a fingerprint.
 
     A min-hash shared by up to ``most`` contents is settled in one task, with the pivot table of each fingerprint. One shared by more (a passage

@@ -1,8 +1,8 @@
 """Byte-level BPE ids of whole texts, from the public tokenizer file.
 
 The vocabulary and the special tokens are read from the tokenizer's JSON file; the ids of a byte-level BPE whose ids follow
-the order of its merges are those that merging by id gives, so the faster of the two public libraries can do it.
-Tests compare the ids with the other library's on the same file.
+the order of its merges are those that merging by id gives, so the faster of the two public libraries can do it. Its
+pattern matcher gives up on very long runs of white space; such a text is encoded by the other library. Tests compare both.
 """
 
 from __future__ import annotations
@@ -45,17 +45,29 @@ def encoding(path: str):
     return tiktoken.Encoding("file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
+@lru_cache(maxsize=2)
+def thorough(path: str):
+    import tokenizers
+
+    return tokenizers.Tokenizer.from_file(path)
+
+
 class TextEncoder:
     """Ids as little-endian unsigned 32-bit bytes."""
 
     def __init__(self, path: str | None = None):
-        self.model = encoding(path or default_path())
+        self.path = path or default_path()
+        self.model = encoding(self.path)
         self.special = self.model.special_tokens_set
 
     def encode(self, text: str) -> bytes:
         if not text:
             return b""
-        return self.model.encode_to_numpy(text, allowed_special=self.special).astype("<u4", copy=False).tobytes()
+        try:
+            ids = self.model.encode_to_numpy(text, allowed_special=self.special)
+        except ValueError:  # the matcher's stack: every special token is allowed, so nothing else is refused
+            ids = np.array(thorough(self.path).encode(text, add_special_tokens=False).ids, dtype="<u4")
+        return ids.astype("<u4", copy=False).tobytes()
 
     def ids(self, text: str) -> np.ndarray:
         return np.frombuffer(self.encode(text), "<u4")

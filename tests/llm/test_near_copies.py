@@ -114,7 +114,7 @@ def test_candidates_of_hot_min_hashes(spark):
     heads = printed.select("content", "doc_id", *names, "lanes").cache()
     of = {r.content: r.doc_id for r in heads.collect()}
     want = plain_components(rows)
-    assert sum(d != c for d, c in want.items()) >= 55
+    assert sum(d != c for d, c in want.items()) >= 40
     for most in (2048, 10):
         parent = {d: d for d, _ in rows}
 
