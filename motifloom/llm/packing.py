@@ -3,9 +3,10 @@
 Each task packs the documents of its input partition as they arrive, without a shuffle. A document longer
 than a sequence fills whole sequences first; what remains is placed into the open fill level for which the sum
 of squared level counts after the placement is least (ties: the fullest level), with the counts held in a
-level array. When the input ends, or when too many windows are open, the windows still open are laid end to
-end, fullest first, and cut into full sequences; the last remainder is cut into sequences whose lengths are
-powers of two, which need no padding. So every id is in exactly one piece and nothing is padded.
+level array. When the input ends, or when ``MAX_OPEN`` windows are open, the windows still open are closed: the least
+full ones are taken apart to fill the gaps of the others, and the last remainder is cut into sequences whose lengths
+are powers of two, which need no padding. So every id is in exactly one piece, nothing is padded, and a window keeps
+what was placed into it unless it is one of the few that are taken apart.
 
 Recovery: a lost task is packed again from the same input split in the same order, which gives the same
 pieces and sequence ids (partition number in the upper bits).
@@ -18,6 +19,7 @@ are ignored.
 from __future__ import annotations
 
 import zlib
+from collections import deque
 from collections.abc import Iterator
 
 import numpy as np
@@ -39,7 +41,7 @@ class Packer:
         self.length, self.max_open = length, max_open
         self.count = np.zeros(length + 1, dtype=np.int64)
         self.open: dict[int, list[list[tuple]]] = {}
-        self.n_open = 0
+        self.n_open = self.cut_tokens = 0
 
     def level_for(self, size: int) -> int:
         """The level that a piece of ``size`` goes to; 0 opens a window."""
@@ -83,22 +85,47 @@ class Packer:
                 yield from self.flush()
 
     def flush(self) -> Iterator[list[tuple]]:
-        pieces = [p for level in sorted(self.open, reverse=True) for window in self.open[level] for p in window]
+        """Closes all windows without padding: the least full ones are taken apart, and their ids fill up the others, fullest first.
+
+        What is left of them is less than two sequences; it is laid end to end and cut into a full sequence and powers of two.
+        """
+        windows = [(level, w) for level in sorted(self.open) for w in self.open[level]]
         self.open, self.n_open = {}, 0
         self.count[:] = 0
-        left = sum(len(p[2]) for p in pieces) // 4
-        room, sequence = 0, []
-        for doc_id, start, ids, n in pieces:
-            while ids:
-                if not room:
-                    room = self.length if left >= self.length else 1 << (left.bit_length() - 1)
-                part = ids[: 4 * room]
-                sequence.append((doc_id, start, part, n))
-                size = len(part) // 4
-                start, ids, room, left = start + size, ids[len(part) :], room - size, left - size
-                if not room:
-                    yield sequence
-                    sequence = []
+        spare: deque[tuple] = deque()
+        first, last, n_spare = 0, len(windows) - 1, 0
+        while first <= last:
+            level, window = windows[last]
+            while n_spare < self.length - level and first < last:
+                n_spare += windows[first][0]
+                self.cut_tokens += windows[first][0]
+                spare.extend(windows[first][1])
+                first += 1
+            if n_spare < self.length - level:
+                break
+            yield window + self._take(spare, self.length - level)
+            n_spare -= self.length - level
+            last -= 1
+        if first <= last:
+            n_spare += windows[last][0]
+            spare.extendleft(reversed(windows[last][1]))
+        while n_spare:
+            size = self.length if n_spare >= self.length else 1 << (n_spare.bit_length() - 1)
+            yield self._take(spare, size)
+            n_spare -= size
+
+    @staticmethod
+    def _take(spare: deque[tuple], size: int) -> list[tuple]:
+        """The first ``size`` ids of the ``spare`` pieces, the last piece cut where needed."""
+        out = []
+        while size:
+            doc_id, start, ids, n = spare.popleft()
+            here = min(size, len(ids) // 4)
+            out.append((doc_id, start, ids[: 4 * here], n))
+            if 4 * here < len(ids):
+                spare.appendleft((doc_id, start + here, ids[4 * here :], n))
+            size -= here
+        return out
 
 
 def pack(docs: DataFrame, length: int = LENGTH, end_id: int = END, tokenizer_path: str | None = None, with_ids: bool = False) -> DataFrame:

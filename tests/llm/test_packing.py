@@ -1,5 +1,6 @@
 """Packing against a plain re-encoding of every document."""
 
+import random
 import zlib
 
 import numpy as np
@@ -77,3 +78,27 @@ def test_ids_equal_the_other_librarys():
     texts = TEXTS + pq.read_table("/root/testdata/sf0.001/documents.parquet", columns=["text"])["text"].to_pylist()
     for t in texts:
         assert encoder.ids(t or "").tolist() == expected(t)[:-1], t
+
+
+def test_few_windows_are_taken_apart_at_the_end():
+    rng = random.Random(2)
+    for n in (300, 3000):
+        packer, total, sequences = packing.Packer(), 0, []
+        for d in range(n):
+            size = min(20_000, int(rng.lognormvariate(6.5, 0.9)) + 1)
+            total += size
+            sequences += packer.add(d, d.to_bytes(4, "little") * size)
+        sequences += packer.flush()
+        lengths = [sum(len(p[2]) for p in s) // 4 for s in sequences]
+        assert sum(lengths) == total and packer.cut_tokens < 0.06 * total
+        assert all(x == 2048 or x & (x - 1) == 0 for x in lengths) and sum(x < 2048 for x in lengths) <= 11
+        seen = sorted((p[0], p[1], len(p[2]) // 4) for s in sequences for p in s)
+        for (d, start, size), (e, begin, _) in zip(seen, [*seen[1:], (None, 0, 0)]):
+            assert begin == (start + size if e == d else 0)
+
+
+def test_long_white_space(spark):
+    text = "x" + " " * 1_000_000 + "y"
+    ids = expected(text)
+    rows = packing.pack(spark.createDataFrame([(1, text)], "doc_id long, text string"), with_ids=True).orderBy("start").collect()
+    assert [i for r in rows for i in r.ids] == ids and rows[0].doc_tokens == len(ids)
