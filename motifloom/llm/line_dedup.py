@@ -1,19 +1,20 @@
 """Fuzzy line deduplication with DataFrame functions only.
 
 A line's words (lower case, letters and digits) give it an identity hash and a 64-bit SimHash, in which every bit is the
-majority over the words' hashes; the 64 counters of a line are summed in 16 packed columns. Distinct lines are dealt to
-buckets by pigeonhole blocks: of b bit blocks, fingerprints that differ in at most ``RADIUS`` bits agree in b - RADIUS. In a
-bucket, a line is compared with the ``NEIGHBOURS`` lines before it in order of identity and with the bucket's first line. So
-buckets of up to NEIGHBOURS + 1 lines are compared in full, and one that holds thousands of variants of one
-line costs a fixed number of comparisons a line: the variants meet in their first line, and in other first lines in their other
-buckets. Pairs within RADIUS bits are verified by word edit distance: at most 1 - ``SIMILARITY`` of the longer line.
-Of every connected group of lines, the occurrence that is first by (doc_id, line number) stays.
+majority over the words' hashes; the 64 counters of a line are summed in 16 packed columns (a line of over ``CHUNK`` words in 64
+plain ones). Distinct lines are dealt to buckets by pigeonhole blocks: of b bit blocks, fingerprints that differ in at most
+``RADIUS`` bits agree in b - RADIUS. Pairs of a bucket within RADIUS bits are verified by word edit distance: at most
+1 - ``SIMILARITY`` of the longer line. Of every connected group, the occurrence that is first by (doc_id, line number) stays.
 
-Lines of fewer than ``MIN_WORDS`` words are never removed: they repeat in unrelated texts. Longer lines that are equal
-after normalisation are one line. Lines of over ``MAX_FUZZY`` words (the counters' width) take part by equality only.
+No link is lost, and not all pairs of a hot bucket are made. A first pass compares a line with the ``NEIGHBOURS`` lines before it and with the
+bucket's first; that is all pairs of buckets of up to NEIGHBOURS + 1 lines. In larger buckets a second pass compares
+every line outside the bucket's largest group (as linked so far) with all lines of other groups. Pairs inside a group cannot change the groups.
+
+Lines of one to ``MIN_WORDS`` - 1 words take part by equality only, and only if ``least_words`` admits them. A line without words never goes.
 
 Defined results: null text has no lines; rows that repeat a doc_id count as the same document, so what stays in one stays in
-all of them; a null doc_id is first in order; an empty table gives no rows; other columns are kept by ``clean`` and ignored otherwise.
+all of them; a null doc_id is first in order; an empty table gives no rows; other columns are kept by ``clean`` and ignored
+otherwise. Equal identity hashes of different lines are told by a second hash, and are an error.
 """
 
 from __future__ import annotations
@@ -28,8 +29,11 @@ from pyspark.sql import functions as F
 from motifloom.llm.common import documents, durable, stored
 from motifloom.llm.graph import components
 
-RADIUS, SIMILARITY, NEIGHBOURS, MIN_WORDS, MAX_FUZZY = 3, 0.8, 7, 5, 65_535
-SPARE_BITS, BROADCAST_ROWS = 3, 1_000_000
+RADIUS, SIMILARITY, NEIGHBOURS, MIN_WORDS, CHUNK_BITS = 3, 0.8, 7, 5, 14
+CHUNK = 1 << CHUNK_BITS
+SPARE_BITS, BROADCAST_ROWS = 3, 500_000
+#: Codes of words in the edit distance: the Unicode planes' characters below the surrogates.
+FIRST_CODE, CODES, EXACT = 0x100, 0xD800 - 0x100, 1000
 #: Bit positions 0, 16, 32, 48: one 16-bit counter each.
 FIELDS = 0x0001000100010001
 
@@ -40,28 +44,47 @@ def words_of(line: Column) -> Column:
     return F.filter(F.when(plain, F.split(low, "[^a-z0-9]+")).otherwise(F.split(low, r"[^\p{L}\p{N}]+")), lambda w: w != "")
 
 
-def lines_of(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no, words, line) of the lines that take part; line is the identity hash."""
-    lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "raw"))
-    lines = lines.select("doc_id", "line_no", words_of(F.col("raw")).alias("words")).filter(F.size("words") >= MIN_WORDS)
-    return lines.select("doc_id", "line_no", "words", F.xxhash64("words").alias("line"))
+def small(df: DataFrame):
+    """A hint for a join with ``df``: broadcast it if it is below a size that was counted."""
+    return F.broadcast if df.count() <= BROADCAST_ROWS else lambda x: x
+
+
+def lines_of(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, line_no, words, line, row) of the lines that take part; line is the identity hash, row the input row's number."""
+    lines = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("row"))
+    lines = lines.select("doc_id", "row", F.posexplode(F.split("text", "\n")).alias("line_no", "raw"))
+    lines = lines.select("doc_id", "row", "line_no", words_of(F.col("raw")).alias("words")).filter(F.size("words") >= least_words)
+    return lines.select("doc_id", "line_no", "words", F.xxhash64("words").alias("line"), "row")
+
+
+def word_hash(word: Column) -> Column:
+    return F.xxhash64(F.lit(3), word)
 
 
-def fingerprints(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no, line, sim) of the lines that take part; sim is null for lines that are only compared for equality."""
-    each = lines_of(docs).select("doc_id", "line_no", "line", F.size("words").alias("size"), F.explode("words").alias("word")).select(
-        "doc_id", "line_no", "line", "size", F.xxhash64(F.lit(3), "word").alias("h")
-    )
+def bit_of(k: int, is_set: Column) -> Column:
+    return F.when(is_set, F.lit((1 << k) - (1 << 64) if k == 63 else 1 << k)).otherwise(F.lit(0).cast("long"))
+
+
+def fingerprints(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, line_no, line, twin, row, sim) of the lines that take part; twin is a second identity hash, sim is null for lines of under
+    MIN_WORDS words, which are only compared for equality."""
+    lines = lines_of(docs, least_words).withColumns({"twin": F.xxhash64(F.lit(17), "words"), "size": F.size("words")})
+    keys = ["row", "doc_id", "line_no", "line", "twin", "size"]
+    each = lines.filter(F.col("size") <= CHUNK).select(*keys, F.explode("words").alias("word")).select(*keys, word_hash(F.col("word")).alias("h"))
     counters = [F.sum(F.shiftrightunsigned("h", k).bitwiseAND(F.lit(FIELDS))).alias(f"c{k}") for k in range(16)]
-    summed = each.groupBy("doc_id", "line_no", "line", "size").agg(F.count(F.lit(1)).alias("n"), *counters)
     bits = []
     for k in range(16):
         for j in range(4):
             count = F.shiftrightunsigned(f"c{k}", 16 * j).bitwiseAND(F.lit(0xFFFF))
-            bit = 1 << (16 * j + k)
-            bits.append(F.when(2 * count > F.col("n"), F.lit(bit - (1 << 64) if bit >> 63 else bit)).otherwise(F.lit(0).cast("long")))
-    sim = reduce(lambda x, y: x.bitwiseOR(y), bits)
-    return summed.select("doc_id", "line_no", "line", F.when((F.col("size") <= MAX_FUZZY) & (F.col("n") <= MAX_FUZZY), sim).alias("sim"))
+            bits.append(bit_of(16 * j + k, 2 * count > F.col("size")))
+    sim = F.when(F.col("size") >= MIN_WORDS, reduce(lambda x, y: x.bitwiseOR(y), bits))
+    usual = each.groupBy(*keys).agg(*counters).select("doc_id", "line_no", "line", "twin", "row", sim.alias("sim"))
+    # Only texts of that many characters can hold a line beyond the packed counters.
+    long = lines_of(docs.filter(F.octet_length("text") > 2 * CHUNK), max(least_words, CHUNK + 1)).withColumns({"twin": F.xxhash64(F.lit(17), "words"), "size": F.size("words")})
+    each = long.select(*keys, F.explode("words").alias("word")).select(*keys, word_hash(F.col("word")).alias("h"))
+    summed = each.groupBy(*keys).agg(*[F.sum(F.shiftrightunsigned("h", k).bitwiseAND(F.lit(1))).alias(f"c{k}") for k in range(64)])
+    sim = reduce(lambda x, y: x.bitwiseOR(y), [bit_of(k, 2 * F.col(f"c{k}") > F.col("size")) for k in range(64)])
+    return usual.unionAll(summed.select("doc_id", "line_no", "line", "twin", "row", sim.alias("sim")))
 
 
 def masks(n: int, radius: int = RADIUS) -> list[int]:
@@ -74,71 +97,119 @@ def masks(n: int, radius: int = RADIUS) -> list[int]:
     return [m - (1 << 64) if (m := sum(c)) >> 63 else m for c in combinations(blocks, b - radius)]
 
 
-def candidates(distinct: DataFrame, n: int) -> DataFrame:
-    """(a, b) pairs of lines within RADIUS bits that the buckets compare."""
-    keys = F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(m))) for i, m in enumerate(masks(n))])
-    dealt = distinct.filter("sim is not null").select(F.explode(keys).alias("bucket"), F.struct("line", "sim").alias("me"))
+def dealt(distinct: DataFrame, key_masks: list[int]) -> DataFrame:
+    """(bucket, line, sim): every line in each of its buckets."""
+    keys = F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(m))) for i, m in enumerate(key_masks)])
+    return distinct.filter("sim is not null").select(F.explode(keys).alias("bucket"), "line", "sim")
+
+
+def candidates(distinct: DataFrame, key_masks: list[int]) -> DataFrame:
+    """(a, b, bucket): pairs of lines within RADIUS bits that the first pass compares; and, with a null pair, the buckets that it does not compare in full."""
+    rows = dealt(distinct, key_masks).select("bucket", F.struct("line", "sim").alias("me"))
     order = Window.partitionBy("bucket").orderBy("me")
     near = [F.lag("me", k).over(order) for k in range(1, NEIGHBOURS + 1)]
-    compared = dealt.select("bucket", "me", F.first("me").over(order).alias("head"), *[x.alias(f"p{k}") for k, x in enumerate(near)]).filter("p0 is not null")
+    compared = rows.select("bucket", "me", F.first("me").over(order).alias("head"), F.row_number().over(order).alias("place"), *[x.alias(f"p{k}") for k, x in enumerate(near)]).filter("p0 is not null")
     others = F.array_distinct(F.array_compact(F.array("head", *[f"p{k}" for k in range(NEIGHBOURS)])))
     close = F.filter(others, lambda o: F.bit_count(o["sim"].bitwiseXOR(F.col("me.sim"))) <= RADIUS)
-    return compared.select(F.col("me.line").alias("b"), F.explode(close).alias("o")).select(F.col("o.line").alias("a"), "b").filter("a <> b").distinct()
+    none = F.lit(None).cast("long")
+    pairs = F.transform(close, lambda o: F.struct(o["line"].alias("a"), F.col("me.line").alias("b"), none.alias("bucket")))
+    left = F.when(F.col("place") == NEIGHBOURS + 2, F.array(F.struct(none.alias("a"), none.alias("b"), F.col("bucket").alias("bucket"))))
+    return compared.select(F.explode(F.concat(pairs, F.coalesce(left, F.array().cast("array<struct<a:bigint,b:bigint,bucket:bigint>>")))).alias("o")).select("o.*").distinct()
 
 
-def coded(words: Column) -> Column:
-    """One character a word, so that a string edit distance counts words."""
-    return F.decode(F.unhex(F.concat_ws("", F.transform(words, lambda w: F.hex(F.pmod(F.xxhash64(w), F.lit(20_000)) + 0x4E00)))), "UTF-16BE")
+def untested(distinct: DataFrame, key_masks: list[int], large: DataFrame, rooted: DataFrame) -> DataFrame:
+    """(a, b): pairs within RADIUS bits, of different groups, in the ``large`` buckets: lines outside a bucket's largest group against all others."""
+    rows = dealt(distinct, key_masks).join(small(large)(large), "bucket", "left_semi")
+    groups = rooted.select(F.col("node").alias("line"), "root")
+    rows = stored(rows.join(small(groups)(groups), "line", "left").select("bucket", "line", "sim", F.coalesce("root", "line").alias("root")))
+    counted = rows.groupBy("bucket", "root").agg(F.count(F.lit(1)).alias("n")).groupBy("bucket")
+    main = stored(counted.agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count(F.lit(1)).alias("roots")).filter("roots > 1").drop("roots"))
+    asking = stored(rows.join(small(main)(main), "bucket").filter("root <> main").select("bucket", F.col("line").alias("a"), F.col("sim").alias("x"), F.col("root").alias("own"), "main"))
+    both = asking.join(rows, "bucket").filter((F.col("own") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("a") < F.col("line"))))
+    both = both.filter(F.bit_count(F.col("x").bitwiseXOR(F.col("sim"))) <= RADIUS)
+    return both.select(F.least("a", "line").alias("a"), F.greatest("a", "line").alias("b")).distinct()
 
 
-def links(docs: DataFrame, lines: DataFrame) -> DataFrame:
-    """(a, b): verified pairs of distinct lines."""
-    distinct = lines.groupBy("line").agg(F.min("sim").alias("sim"))
-    pairs = stored(candidates(distinct, lines.agg(F.approx_count_distinct("line")).first()[0]))
+def coded(words: Column, number) -> Column:
+    """One character a word, so that a string edit distance counts words; ``number`` gives a word's from 0."""
+    return F.decode(F.unhex(F.concat_ws("", F.transform(words, lambda w: F.lpad(F.hex(number(w) + FIRST_CODE), 4, "0")))), "UTF-16BE")
+
+
+def folded(words: Column, salt: int = 0) -> Column:
+    """The words' codes by a hash: different words may share one, in one of ``CODES`` cases."""
+    return coded(words, lambda w: F.pmod(F.xxhash64(F.lit(salt), w), F.lit(CODES)))
+
+
+def alike(x: Column, y: Column, code_x: Column, code_y: Column) -> Column:
+    """Whether two lines' word edit distance is small enough. Folded codes can only lower it, so they discard; what passes is decided on codes
+    that differ for different words. Lines with over ``EXACT`` words between them, of which hundreds must differ to matter, are decided
+    on a second, independent folding: numbering words one by one would take the square of their number."""
+    limit = F.floor((1 - SIMILARITY) * F.greatest(F.length(code_x), F.length(code_y)) + 1e-9).cast("int")
+    close = lambda a, b: F.call_function("levenshtein", a, b, limit) >= 0
+    known = F.array_distinct(F.concat(x, y))
+    own = lambda words: coded(words, lambda w: F.array_position(known, w) - 1)
+    return close(code_x, code_y) & F.when(F.size(known) <= EXACT, close(own(x), own(y))).otherwise(close(folded(x, 1), folded(y, 1)))
+
+
+def verified(docs: DataFrame, distinct: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(a, b): the ``pairs`` whose lines are similar."""
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("line")).distinct()
-    place = lines.join(wanted, "line", "left_semi").groupBy("line").agg(F.min(F.struct("doc_id", "line_no")).alias("o"))
-    place = stored(place.select("line", F.col("o.doc_id").alias("id"), F.col("o.line_no").alias("no")))
-    hint = F.broadcast if place.count() <= BROADCAST_ROWS else lambda df: df
-    # Only the first occurrences' documents are cut into lines, and only those lines into words.
+    place = stored(distinct.join(wanted, "line", "left_semi").select("line", F.col("holder").alias("id"), F.col("line_no").alias("no")))
+    hint = small(place)
+    # Only the documents of one occurrence of each are cut into lines, and only those lines into words.
     holders = docs.join(hint(place.select("id").distinct()), docs["doc_id"].eqNullSafe(F.col("id")), "left_semi")
     raw = holders.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "raw"))
     raw = raw.join(hint(place), raw["doc_id"].eqNullSafe(F.col("id")) & (F.col("line_no") == F.col("no")))
     texts = raw.select("line", words_of(F.col("raw")).alias("words")).filter(F.xxhash64("words") == F.col("line"))
-    texts = stored(texts.select("line", coded(F.col("words")).alias("code")).dropDuplicates(["line"]))
-    both = pairs.join(texts.withColumnsRenamed({"line": "a", "code": "x"}), "a").join(texts.withColumnsRenamed({"line": "b", "code": "y"}), "b")
-    longer = F.greatest(F.length("x"), F.length("y"))
-    return both.filter(F.levenshtein("x", "y") <= (1 - SIMILARITY) * longer + 1e-9).select("a", "b")
-
-
-def repeated_lines(docs: DataFrame) -> DataFrame:
+    texts = stored(texts.withColumn("code", folded(F.col("words"))).dropDuplicates(["line"]))
+    both = pairs.join(texts.withColumnsRenamed({"line": "a", "words": "x", "code": "code_x"}), "a").join(texts.withColumnsRenamed({"line": "b", "words": "y", "code": "code_y"}), "b")
+    return stored(both.filter(alike(F.col("x"), F.col("y"), F.col("code_x"), F.col("code_y"))).select("a", "b"))
+
+
+def groups(docs: DataFrame, lines: DataFrame) -> DataFrame:
+    """(node, root): the groups of similar lines of more than one distinct line."""
+    same = F.when(F.min("twin") == F.max("twin"), F.min("row")).otherwise(F.raise_error(F.lit("two different lines share an identity hash")).cast("long"))
+    distinct = stored(lines.groupBy("line").agg(F.min("sim").alias("sim"), F.min_by("doc_id", "row").alias("holder"), F.min_by("line_no", "row").alias("line_no"), same.alias("row")))
+    key_masks = masks(distinct.count())
+    found = stored(candidates(distinct, key_masks))
+    pairs, large = found.filter("a is not null").select("a", "b"), found.filter("bucket is not null").select("bucket")
+    links = verified(docs, distinct, pairs)
+    rooted = components(links)
+    if large.isEmpty():
+        return rooted
+    more = stored(untested(distinct, key_masks, large, rooted))
+    return rooted if more.isEmpty() else components(links.unionAll(verified(docs, distinct, more)))
+
+
+def repeated_lines(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
     """(doc_id, line_no, line) of all occurrences that go."""
-    lines = stored(fingerprints(docs))
-    rooted = components(links(docs, lines))
-    grouped = lines.join(rooted, lines["line"] == rooted["node"], "left").select("doc_id", "line_no", "line", F.coalesce("root", "line").alias("root"))
+    lines = stored(fingerprints(docs, least_words))
+    rooted = stored(groups(docs, lines))
+    grouped = lines.join(small(rooted)(rooted), lines["line"] == rooted["node"], "left").select("doc_id", "line_no", "line", F.coalesce("root", "line").alias("root"))
     # Materialised, so that both sides of the join are plain exchanges and a hot group's rows can be split.
-    first = durable(grouped.groupBy("root").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1"))
-    again = grouped.join(first, "root")
+    first = stored(grouped.groupBy("root").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1"))
+    again = grouped.join(small(first)(first), "root")
     return again.filter(~F.struct("doc_id", "line_no").eqNullSafe(F.col("first"))).select("doc_id", "line_no", "line")
 
 
-def removed_of(docs: DataFrame) -> DataFrame:
+def removed_of(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
     """(doc_id, removed): per document with lines to remove, their numbers and identities."""
-    return repeated_lines(docs).groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("line_no", "line"))).alias("removed"))
+    return repeated_lines(docs, least_words).groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("line_no", "line"))).alias("removed"))
 
 
-def deduplicate(docs: DataFrame) -> DataFrame:
+def deduplicate(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
     """doc_id, n_lines, n_removed and the numbers of the removed lines, from 0, of every document."""
     docs = docs.select("doc_id", "text")
     counted = docs.select("doc_id", F.coalesce(F.size(F.split("text", "\n")), F.lit(0)).alias("n_lines"))
     counted = counted.withColumn("n_lines", F.greatest(F.col("n_lines"), F.lit(0)))
-    gone = removed_of(docs).withColumnRenamed("doc_id", "id")
+    gone = removed_of(docs, least_words).withColumnRenamed("doc_id", "id")
     numbers = F.coalesce(F.filter(F.col("removed.line_no"), lambda k: k < F.col("n_lines")), F.array().cast("array<int>"))
     return counted.join(gone, counted["doc_id"].eqNullSafe(gone["id"]), "left").select("doc_id", "n_lines", F.size(numbers).alias("n_removed"), numbers.alias("removed_lines"))
 
 
-def clean(docs: DataFrame) -> DataFrame:
+def clean(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
     """``docs`` with the repeated lines taken out of ``text``; all columns and rows stay."""
-    gone = removed_of(docs.select("doc_id", "text")).withColumnsRenamed({"doc_id": "gone_id", "removed": "gone_lines"})
+    gone = removed_of(docs.select("doc_id", "text"), least_words).withColumnsRenamed({"doc_id": "gone_id", "removed": "gone_lines"})
     lines = F.split("text", "\n")
     numbered = F.transform(lines, lambda x, i: F.struct(i.alias("line_no"), F.xxhash64(words_of(x)).alias("line"), x.alias("raw")))
     left = F.filter(numbered, lambda x: ~F.array_contains(F.col("gone_lines"), F.struct(x["line_no"], x["line"])))
@@ -147,4 +218,4 @@ def clean(docs: DataFrame) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return deduplicate(documents(spark, sf_dir))
+    return deduplicate(documents(spark, sf_dir), least_words=1)

@@ -86,3 +86,56 @@ def test_fingerprint_is_a_majority(spark):
 def test_empty_table(spark):
     none = spark.createDataFrame([], "doc_id long, text string")
     assert L.deduplicate(none).count() == 0 and L.clean(none).count() == 0
+
+
+def variants(rng, n, fixed, free):
+    base = [f"w{rng.randrange(2000)}" for _ in range(fixed)]
+    out = []
+    for _ in range(n):
+        ws = list(base)
+        for i in rng.sample(range(fixed), free):
+            ws[i] = f"x{rng.randrange(10**6)}"
+        out.append(" ".join(ws))
+    return out
+
+
+def test_families_of_variants_against_all_pairs(spark):
+    """Buckets of hundreds of lines: every link counts, also those between lines that are no neighbours."""
+    rng, rows = random.Random(31), []
+    for k, (n, fixed, free) in enumerate(((300, 60, 1), (120, 40, 3), (60, 12, 1), (80, 30, 9))):
+        rows += [(1000 * k + i, line, "k") for i, line in enumerate(variants(rng, n, fixed, free))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, line string").repartition(4)
+    removed = sorted((r.doc_id, k) for r in L.deduplicate(docs).collect() for k in r.removed_lines)
+    want = plain(spark, docs, rows)
+    assert removed == want and len(want) > 150
+
+
+def test_short_lines_by_equality(spark):
+    docs = spark.createDataFrame([(1, "a b\nA, b\n--\n--\nc"), (2, "a b\nx y z\nb a"), (3, None)], "doc_id long, text string")
+    got = {r.doc_id: r.removed_lines for r in L.deduplicate(docs, least_words=1).collect()}
+    assert got == {1: [1], 2: [0], 3: []}
+    assert [r.removed_lines for r in L.deduplicate(docs).orderBy("doc_id").collect()] == [[], [], []]
+
+
+def test_long_lines_and_repeated_rows(spark):
+    """Beyond the packed counters, and counters of many equal rows."""
+    rng = random.Random(3)
+    long = [f"w{rng.randrange(10**6)}" for _ in range(L.CHUNK + 500)]
+    near = list(long)
+    near[5] = near[700] = "other"
+    rows = [(1, " ".join(long)), (2, " ".join(near)), (3, "qqq " * (L.CHUNK + 9)), (4, "qqq " * (L.CHUNK + 8))]
+    rows += [(7, " ".join(["same"] * 40 + ["line"] * 21))] * 900
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {}
+    for r in L.deduplicate(docs).collect():
+        got.setdefault(r.doc_id, set()).add(r.n_removed)
+    assert got == {1: {0}, 2: {1}, 3: {0}, 4: {1}, 7: {0}}
+
+
+def test_equal_folded_codes_are_no_equal_words(spark):
+    row = spark.createDataFrame([(["a", "b", "c", "d", "e"], ["a", "b", "x", "y", "e"])], "x array<string>, y array<string>")
+    import pyspark.sql.functions as F
+
+    folded = lambda c: L.coded(F.col(c), lambda w: F.lit(1))  # noqa: E731  all words alike
+    assert row.select(L.alike(F.col("x"), F.col("y"), folded("x"), folded("y")).alias("z")).first().z is False
+    assert row.select(L.alike(F.col("x"), F.col("x"), folded("x"), folded("x")).alias("z")).first().z is True
