@@ -25,7 +25,7 @@ def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 6: repeated lines go from the texts; no document goes."""
-    cleaned = line_dedup.clean(docs)
+    cleaned = line_dedup.clean(docs, least_words=1)
     return cleaned.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else cleaned
 
 
