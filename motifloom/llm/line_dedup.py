@@ -66,7 +66,7 @@ def bit_of(k: int, is_set: Column) -> Column:
 
 
 def fingerprints(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
-    """(doc_id, line_no, line, twin, row, sim) of the lines that take part; twin is a second identity hash, sim is null for lines of under
+    """(doc_id, line_no, line, twin, row, size, sim) of the lines that take part; twin is a second identity hash, sim is null for lines of under
     MIN_WORDS words, which are only compared for equality."""
     lines = lines_of(docs, least_words).withColumns({"twin": F.xxhash64(F.lit(17), "words"), "size": F.size("words")})
     keys = ["row", "doc_id", "line_no", "line", "twin", "size"]
@@ -78,13 +78,13 @@ def fingerprints(docs: DataFrame, least_words: int = MIN_WORDS) -> DataFrame:
             count = F.shiftrightunsigned(f"c{k}", 16 * j).bitwiseAND(F.lit(0xFFFF))
             bits.append(bit_of(16 * j + k, 2 * count > F.col("size")))
     sim = F.when(F.col("size") >= MIN_WORDS, reduce(lambda x, y: x.bitwiseOR(y), bits))
-    usual = each.groupBy(*keys).agg(*counters).select("doc_id", "line_no", "line", "twin", "row", sim.alias("sim"))
+    usual = each.groupBy(*keys).agg(*counters).select("doc_id", "line_no", "line", "twin", "row", "size", sim.alias("sim"))
     # Only texts of that many characters can hold a line beyond the packed counters.
     long = lines_of(docs.filter(F.octet_length("text") > 2 * CHUNK), max(least_words, CHUNK + 1)).withColumns({"twin": F.xxhash64(F.lit(17), "words"), "size": F.size("words")})
     each = long.select(*keys, F.explode("words").alias("word")).select(*keys, word_hash(F.col("word")).alias("h"))
     summed = each.groupBy(*keys).agg(*[F.sum(F.shiftrightunsigned("h", k).bitwiseAND(F.lit(1))).alias(f"c{k}") for k in range(64)])
     sim = reduce(lambda x, y: x.bitwiseOR(y), [bit_of(k, 2 * F.col(f"c{k}") > F.col("size")) for k in range(64)])
-    return usual.unionAll(summed.select("doc_id", "line_no", "line", "twin", "row", sim.alias("sim")))
+    return usual.unionAll(summed.select("doc_id", "line_no", "line", "twin", "row", "size", sim.alias("sim")))
 
 
 def masks(n: int, radius: int = RADIUS) -> list[int]:
@@ -98,19 +98,24 @@ def masks(n: int, radius: int = RADIUS) -> list[int]:
 
 
 def dealt(distinct: DataFrame, key_masks: list[int]) -> DataFrame:
-    """(bucket, line, sim): every line in each of its buckets."""
+    """(bucket, line, sim, size): every line in each of its buckets."""
     keys = F.array(*[F.xxhash64(F.lit(i), F.col("sim").bitwiseAND(F.lit(m))) for i, m in enumerate(key_masks)])
-    return distinct.filter("sim is not null").select(F.explode(keys).alias("bucket"), "line", "sim")
+    return distinct.filter("sim is not null").select(F.explode(keys).alias("bucket"), "line", "sim", "size")
+
+
+def same_size(x: Column, y: Column) -> Column:
+    """Whether lines of so many words can be similar: their distance is the difference at least."""
+    return F.least(x, y) + 1e-9 >= SIMILARITY * F.greatest(x, y)
 
 
 def candidates(distinct: DataFrame, key_masks: list[int]) -> DataFrame:
     """(a, b, bucket): pairs of lines within RADIUS bits that the first pass compares; and, with a null pair, the buckets that it does not compare in full."""
-    rows = dealt(distinct, key_masks).select("bucket", F.struct("line", "sim").alias("me"))
+    rows = dealt(distinct, key_masks).select("bucket", F.struct("line", "sim", "size").alias("me"))
     order = Window.partitionBy("bucket").orderBy("me")
     near = [F.lag("me", k).over(order) for k in range(1, NEIGHBOURS + 1)]
     compared = rows.select("bucket", "me", F.first("me").over(order).alias("head"), F.row_number().over(order).alias("place"), *[x.alias(f"p{k}") for k, x in enumerate(near)]).filter("p0 is not null")
     others = F.array_distinct(F.array_compact(F.array("head", *[f"p{k}" for k in range(NEIGHBOURS)])))
-    close = F.filter(others, lambda o: F.bit_count(o["sim"].bitwiseXOR(F.col("me.sim"))) <= RADIUS)
+    close = F.filter(others, lambda o: (F.bit_count(o["sim"].bitwiseXOR(F.col("me.sim"))) <= RADIUS) & same_size(o["size"], F.col("me.size")))
     none = F.lit(None).cast("long")
     pairs = F.transform(close, lambda o: F.struct(o["line"].alias("a"), F.col("me.line").alias("b"), none.alias("bucket")))
     left = F.when(F.col("place") == NEIGHBOURS + 2, F.array(F.struct(none.alias("a"), none.alias("b"), F.col("bucket").alias("bucket"))))
@@ -121,12 +126,12 @@ def untested(distinct: DataFrame, key_masks: list[int], large: DataFrame, rooted
     """(a, b): pairs within RADIUS bits, of different groups, in the ``large`` buckets: lines outside a bucket's largest group against all others."""
     rows = dealt(distinct, key_masks).join(small(large)(large), "bucket", "left_semi")
     groups = rooted.select(F.col("node").alias("line"), "root")
-    rows = stored(rows.join(small(groups)(groups), "line", "left").select("bucket", "line", "sim", F.coalesce("root", "line").alias("root")))
+    rows = stored(rows.join(small(groups)(groups), "line", "left").select("bucket", "line", "sim", "size", F.coalesce("root", "line").alias("root")))
     counted = rows.groupBy("bucket", "root").agg(F.count(F.lit(1)).alias("n")).groupBy("bucket")
     main = stored(counted.agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count(F.lit(1)).alias("roots")).filter("roots > 1").drop("roots"))
-    asking = stored(rows.join(small(main)(main), "bucket").filter("root <> main").select("bucket", F.col("line").alias("a"), F.col("sim").alias("x"), F.col("root").alias("own"), "main"))
+    asking = stored(rows.join(small(main)(main), "bucket").filter("root <> main").select("bucket", F.col("line").alias("a"), F.col("sim").alias("x"), F.col("size").alias("n"), F.col("root").alias("own"), "main"))
     both = asking.join(rows, "bucket").filter((F.col("own") != F.col("root")) & ((F.col("root") == F.col("main")) | (F.col("a") < F.col("line"))))
-    both = both.filter(F.bit_count(F.col("x").bitwiseXOR(F.col("sim"))) <= RADIUS)
+    both = both.filter((F.bit_count(F.col("x").bitwiseXOR(F.col("sim"))) <= RADIUS) & same_size(F.col("n"), F.col("size")))
     return both.select(F.least("a", "line").alias("a"), F.greatest("a", "line").alias("b")).distinct()
 
 
@@ -135,20 +140,29 @@ def coded(words: Column, number) -> Column:
     return F.decode(F.unhex(F.concat_ws("", F.transform(words, lambda w: F.lpad(F.hex(number(w) + FIRST_CODE), 4, "0")))), "UTF-16BE")
 
 
+def number_of(word: Column, salt: int = 0) -> Column:
+    return F.pmod(F.xxhash64(F.lit(salt), word), F.lit(CODES))
+
+
 def folded(words: Column, salt: int = 0) -> Column:
     """The words' codes by a hash: different words may share one, in one of ``CODES`` cases."""
-    return coded(words, lambda w: F.pmod(F.xxhash64(F.lit(salt), w), F.lit(CODES)))
+    return coded(words, lambda w: number_of(w, salt))
 
 
 def alike(x: Column, y: Column, code_x: Column, code_y: Column) -> Column:
-    """Whether two lines' word edit distance is small enough. Folded codes can only lower it, so they discard; what passes is decided on codes
-    that differ for different words. Lines with over ``EXACT`` words between them, of which hundreds must differ to matter, are decided
-    on a second, independent folding: numbering words one by one would take the square of their number."""
+    """Whether two lines' word edit distance is small enough. Folded codes can only lower it, so they discard; what passes is right if the folding
+    is different for all words of the two, else it is decided on the words' numbers. Lines with over ``EXACT`` words between them, of which
+    hundreds must differ to matter, are decided on a second, independent folding: to number words takes the square of their number."""
     limit = F.floor((1 - SIMILARITY) * F.greatest(F.length(code_x), F.length(code_y)) + 1e-9).cast("int")
     close = lambda a, b: F.call_function("levenshtein", a, b, limit) >= 0
-    known = F.array_distinct(F.concat(x, y))
-    own = lambda words: coded(words, lambda w: F.array_position(known, w) - 1)
-    return close(code_x, code_y) & F.when(F.size(known) <= EXACT, close(own(x), own(y))).otherwise(close(folded(x, 1), folded(y, 1)))
+
+    def settled(known):
+        own = lambda words: coded(words, lambda w: F.array_position(known, w) - 1)
+        apart = F.size(F.array_distinct(F.transform(known, number_of))) == F.size(known)
+        return F.when(apart, True).when(F.size(known) <= EXACT, close(own(x), own(y))).otherwise(close(folded(x, 1), folded(y, 1)))
+
+    # A lambda's variable is computed once, where an expression would be again for every word.
+    return close(code_x, code_y) & F.transform(F.array(F.array_distinct(F.concat(x, y))), settled)[0]
 
 
 def verified(docs: DataFrame, distinct: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -169,7 +183,7 @@ def verified(docs: DataFrame, distinct: DataFrame, pairs: DataFrame) -> DataFram
 def groups(docs: DataFrame, lines: DataFrame) -> DataFrame:
     """(node, root): the groups of similar lines of more than one distinct line."""
     same = F.when(F.min("twin") == F.max("twin"), F.min("row")).otherwise(F.raise_error(F.lit("two different lines share an identity hash")).cast("long"))
-    distinct = stored(lines.groupBy("line").agg(F.min("sim").alias("sim"), F.min_by("doc_id", "row").alias("holder"), F.min_by("line_no", "row").alias("line_no"), same.alias("row")))
+    distinct = stored(lines.groupBy("line").agg(F.min("sim").alias("sim"), F.min("size").alias("size"), F.min_by("doc_id", "row").alias("holder"), F.min_by("line_no", "row").alias("line_no"), same.alias("row")))
     key_masks = masks(distinct.count())
     found = stored(candidates(distinct, key_masks))
     pairs, large = found.filter("a is not null").select("a", "b"), found.filter("bucket is not null").select("bucket")

@@ -132,10 +132,11 @@ def test_long_lines_and_repeated_rows(spark):
     assert got == {1: {0}, 2: {1}, 3: {0}, 4: {1}, 7: {0}}
 
 
-def test_equal_folded_codes_are_no_equal_words(spark):
+def test_equal_folded_codes_are_no_equal_words(spark, monkeypatch):
     row = spark.createDataFrame([(["a", "b", "c", "d", "e"], ["a", "b", "x", "y", "e"])], "x array<string>, y array<string>")
     import pyspark.sql.functions as F
 
-    folded = lambda c: L.coded(F.col(c), lambda w: F.lit(1))  # noqa: E731  all words alike
-    assert row.select(L.alike(F.col("x"), F.col("y"), folded("x"), folded("y")).alias("z")).first().z is False
-    assert row.select(L.alike(F.col("x"), F.col("x"), folded("x"), folded("x")).alias("z")).first().z is True
+    monkeypatch.setattr(L, "number_of", lambda w, salt=0: F.lit(1))  # all words alike
+    x, y = F.col("x"), F.col("y")
+    assert row.select(L.alike(x, y, L.folded(x), L.folded(y)).alias("z")).first().z is False
+    assert row.select(L.alike(x, x, L.folded(x), L.folded(x)).alias("z")).first().z is True
