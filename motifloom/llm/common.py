@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -23,10 +24,13 @@ def ascii_lower(text: Column) -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; only when that is unset (tests on one machine) a temporary one."""
+    """The folder of ``spark.checkpoint.dir``. Where that is unset, a temporary one on a single machine, and an error on a cluster."""
     context = spark.sparkContext
     if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="motifloom-"))
+        folder = context.getConf().get("spark.checkpoint.dir")
+        if not folder and not context.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="motifloom-"))
     return context._jsc.sc().getCheckpointDir().get()
 
 
@@ -38,6 +42,24 @@ def durable(df: DataFrame) -> DataFrame:
 
 def stored(df: DataFrame) -> DataFrame:
     """Like ``durable`` for wide rows: compressed columns in the shared checkpoint folder."""
-    path = f"{shared_folder(df.sparkSession)}/{uuid.uuid4().hex}"
+    spark = df.sparkSession
+    if not _KEPT:
+        atexit.register(forget)
+    path = f"{shared_folder(spark)}/{uuid.uuid4().hex}"
+    _KEPT.append((spark, path))
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+#: Folders that ``stored`` has written, with their sessions.
+_KEPT: list[tuple[SparkSession, str]] = []
+
+
+def forget() -> None:
+    """Deletes what ``stored`` has written so far; runs at the end of the application. Results must have been written before."""
+    for spark, path in _KEPT:
+        context = spark.sparkContext
+        if context._jsc is not None and not context._jsc.sc().isStopped():
+            where = context._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(context._jsc.hadoopConfiguration()).delete(where, True)
+    _KEPT.clear()

@@ -61,11 +61,13 @@ class Seeds:
     def keep_rare(self, frequency: np.ndarray, limit: float) -> None:
         """Drops places whose seed is neither rare nor among the rarer half of its item's."""
         of_place = np.repeat(frequency, np.diff(self.begin))
-        keep = of_place <= limit
-        for i in range(len(self.ids)):
-            own = self.item == i
-            if own.any():
-                keep |= own & (of_place <= np.median(of_place[own]))
+        # Places by item, then frequency: an item's median is in the middle of its run.
+        order = np.lexsort((of_place, self.item))
+        held, first, n = np.unique(self.item[order], return_index=True, return_counts=True)
+        ranked = of_place[order]
+        median = np.zeros(len(self.ids))
+        median[held] = (ranked[first + (n - 1) // 2] + ranked[first + n // 2]) / 2
+        keep = (of_place <= limit) | (of_place <= median[self.item])
         self.gram, self.item, self.offset = self.gram[keep], self.item[keep], self.offset[keep]
         self.keys, self.begin = np.unique(self.gram, return_index=True)
         self.begin = np.append(self.begin, len(self.gram))

@@ -30,7 +30,7 @@ from motifloom.llm.common import documents
 KINDS = ("email", "ip", "card", "phone", "secret")
 YES, NO, ABSTAIN = 1, 2, 0
 LABELERS = ("shape", "gazetteer", "context", "boundary", "length")
-CONTEXT = 40
+CONTEXT, RUN = 40, 256
 
 # Gazetteers of the labelers.
 TOP_LEVEL = "com org net edu gov mil int info biz io dev app eu uk us ca au de fr es it nl be ch at pl pt br mx ar in cn jp ru se no dk fi ie nz za"
@@ -99,18 +99,41 @@ SPAN = "array<struct<kind:string,start:int,stop:int,body:string,before:string>>"
 def matches(text: Column, finder: Finder) -> Column:
     """Spans of all leftmost matches, in code points. What lies between matches gives their places."""
     found = F.arrays_zip(F.split(text, finder.pattern, -1).alias("gap"), F.regexp_extract_all(text, F.lit(finder.pattern), F.lit(0)).alias("body"))
-    none = F.array().cast(SPAN)
 
-    def step(state, x):
-        start = state["at"] + F.length(x["gap"])
-        stop = start + F.coalesce(F.length(x["body"]), F.lit(0))
-        span = F.struct(F.lit(finder.kind).alias("kind"), start.alias("start"), stop.alias("stop"), x["body"].alias("body"), F.right(x["gap"], F.lit(CONTEXT)).alias("before"))
-        return F.struct(stop.alias("at"), F.when(x["body"].isNull(), state["out"]).otherwise(F.array_append(state["out"], span)).alias("out"))
+    def placed(held):
+        sizes = F.transform(held, lambda x: F.struct(F.length(x["gap"]).alias("gap"), F.coalesce(F.length(x["body"]), F.lit(0)).alias("body")))
+        return F.transform(F.arrays_zip(held.alias("x"), running(sizes).alias("at")), lambda p: F.struct(
+            F.lit(finder.kind).alias("kind"), p["at"].alias("start"), (p["at"] + F.length(p["x"]["body"])).alias("stop"), p["x"]["body"].alias("body"), F.right(p["x"]["gap"], F.lit(CONTEXT)).alias("before")))
 
-    spans = F.aggregate(found, F.struct(F.lit(0).alias("at"), none.alias("out")), step, lambda state: state["out"])
+    spans = F.filter(once(found, placed), lambda s: s["body"].isNotNull())
     if finder.check is not None:
         spans = F.filter(spans, lambda s: finder.check(s["body"]))
-    return F.when(finder.guard(text), spans).otherwise(none)
+    return F.when(finder.guard(text), spans).otherwise(F.array().cast(SPAN))
+
+
+def once(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use`` of a value that is computed once: as a lambda's variable it is not computed again inside other lambdas."""
+    return F.transform(F.array(value), use)[0]
+
+
+def running(sizes: Column) -> Column:
+    """Where each body begins: the sizes of all gaps and bodies before it, its own gap included.
+
+    Places are summed in blocks of ``RUN`` and the blocks' sums after, so that an array of n is copied n / RUN times and not n times."""
+    none = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out"))
+
+    def blocks(held):
+        def block(k):
+            return F.aggregate(F.slice(held, k * RUN + 1, RUN), none, lambda s, x: F.struct(
+                (s["at"] + x["gap"] + x["body"]).alias("at"), F.array_append(s["out"], s["at"] + x["gap"]).alias("out")))
+
+        return F.transform(F.sequence(F.lit(0), F.greatest(F.ceil(F.size(held) / RUN).cast("int") - 1, F.lit(0))), block)
+
+    def put_together(done):
+        before = F.aggregate(done, none, lambda s, x: F.struct((s["at"] + x["at"]).alias("at"), F.array_append(s["out"], s["at"]).alias("out")))["out"]
+        return F.flatten(F.transform(F.arrays_zip(done.alias("d"), before.alias("b")), lambda p: F.transform(p["d"]["out"], lambda v: v + p["b"])))
+
+    return once(once(sizes, blocks), put_together)
 
 
 def one_of(value: Column, names: str) -> Column:
@@ -242,7 +265,7 @@ def described(spans: Column) -> Column:
 
 
 def find(docs: DataFrame, classifier: Classifier | None) -> DataFrame:
-    """``docs`` with base_spans and all_spans (arrays of kind, start, stop, body)."""
+    """``docs`` with base_spans and all_spans (arrays of kind, start, stop, body), which replace input columns of these names."""
     base, loose = candidates(F.coalesce("text", F.lit("")))
     found = docs.withColumn("base_spans", base)
     if classifier is None:
@@ -252,13 +275,14 @@ def find(docs: DataFrame, classifier: Classifier | None) -> DataFrame:
     def add(kept, s):
         return F.when(F.exists(kept, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"])), kept).otherwise(F.array_append(kept, s))
 
-    return found.withColumn("extra", accepted).withColumn("all_spans", F.aggregate("extra", F.col("base_spans"), add)).drop("extra")
+    return found.withColumn("all_spans", F.aggregate(accepted, F.col("base_spans"), add))
 
 
 def report(docs: DataFrame, classifier: Classifier | None) -> DataFrame:
     """One row per document: counts of base spans by kind, digest of the base spans, all spans."""
     counts = [F.size(F.filter(F.col("base_spans.kind"), lambda kind: kind == F.lit(wanted))).cast("long").alias(f"n_{wanted}") for wanted in KINDS[:4]]
-    return find(docs, classifier).select("doc_id", *counts, F.sha2(described(F.col("base_spans")), 256).alias("base_sha256"), described(F.col("all_spans")).alias("spans"))
+    found = find(docs.select("doc_id", "text"), classifier)
+    return found.select("doc_id", *counts, F.sha2(described(F.col("base_spans")), 256).alias("base_sha256"), described(F.col("all_spans")).alias("spans"), F.size("all_spans").cast("long").alias("n_spans"))
 
 
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -256,7 +256,8 @@ def covered(candidates: DataFrame, span: int, gram: int) -> DataFrame:
     windows = candidates.select("row", "doc_id", "text", "anchors").mapInArrow(candidate_windows(span, gram), "row long, doc_id long, starts array<int>, windows array<long>")
     windows = stored(windows)
     single = windows.select("row", "doc_id", F.explode(F.arrays_zip("starts", "windows")).alias("w")).select("row", "doc_id", "w.starts", "w.windows")
-    again = single.groupBy("windows").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo <> hi").select("windows")
+    # Stored, so that both sides of the join are plain exchanges and the rows of a hot window can be split.
+    again = stored(single.groupBy("windows").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).filter("lo <> hi").select("windows"))
     repeated = single.select("row", "starts", "windows").join(again, "windows").groupBy("row").agg(F.collect_list("starts").alias("starts"))
     pieces = candidates.select("row", "doc_id", "text").join(repeated, "row")
     pieces = stored(pieces.mapInArrow(segments(span, gram), "row long, doc_id long, anchor long, first int, n int, words binary"))

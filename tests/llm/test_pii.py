@@ -65,3 +65,17 @@ def test_reliabilities_are_recovered():
 def test_empty_table(spark):
     none = spark.createDataFrame([], "doc_id long, text string")
     assert P.learn(none) is None and P.report(none, None).count() == 0
+
+
+def test_many_matches_and_clashing_columns(spark):
+    import re
+    import time
+
+    text = "".join(f"log {k} from user{k}@host{k % 97}.example.com 10.0.{k % 256}.{k % 251}\n" for k in range(30_000))
+    docs = spark.createDataFrame([(1, text, "x", "y"), (2, "a@b.co", "x", "y")], "doc_id long, text string, extra string, kept string")
+    began = time.time()
+    found = {r.doc_id: r for r in P.find(docs, None).collect()}
+    assert time.time() - began < 60 and found[1].extra == "x" and found[2].kept == "y"
+    got = [(s.start, s.stop) for s in found[1].base_spans if s.kind == "email"]
+    assert got == [m.span() for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", text)] and len(got) == 30_000
+    assert {r.doc_id: (r.n_email, r.n_spans) for r in P.report(docs, None).collect()} == {1: (30_000, 60_000), 2: (1, 1)}
