@@ -91,8 +91,9 @@ def non_trivial(patterns: dict[Pattern, int]) -> dict[Pattern, int]:
     return {p: f for p, f in patterns.items() if p not in trivial}
 
 
-def guard(rounds: list[Round], limit: int) -> None:
-    if sum(r.candidates for r in rounds) > limit:
+def guard(rounds: list[Round], limit: int, more: int = 0) -> None:
+    """Fails before a step of ``more`` candidates would pass the limit."""
+    if sum(r.candidates for r in rounds) + more > limit:
         raise TooMany(f"more than {limit} candidates; raise min_freq, set max_len or raise max_candidates")
 
 
@@ -102,9 +103,10 @@ def exhaustive(expander, min_freq: int, max_len: int | None = None, max_candidat
     found: dict[Pattern, int] = {}
     frontier, rounds = [()], []
     while frontier and (max_len is None or len(frontier[0]) < max_len):
+        n = len(frontier) * len(expander.alphabet)
+        guard(rounds, max_candidates, n)
         kept = [(p, f) for p, f in expander.expand(frontier) if f >= min_freq]
-        rounds.append(Round(len(frontier) * len(expander.alphabet), len(kept), min_freq))
-        guard(rounds, max_candidates)
+        rounds.append(Round(n, len(kept), min_freq))
         found |= dict(kept)
         frontier = [p for p, _ in kept]
     return found, rounds
@@ -115,9 +117,9 @@ def grow(expander, length: int, min_freq: int, max_candidates: int) -> tuple[dic
     kept, rounds = {(): 0}, []
     for _ in range(length):
         n = len(kept) * len(expander.alphabet)
+        guard(rounds, max_candidates, n)
         kept = {p: f for p, f in expander.expand(list(kept)) if f >= min_freq}
         rounds.append(Round(n, len(kept), min_freq))
-        guard(rounds, max_candidates)
     return kept, rounds
 
 
@@ -138,9 +140,9 @@ def banded(expander, min_len: int, k: int, min_freq: int, max_len: int | None =
             for p in now:
                 del waiting[p]
             now = [p for p in now if max_len is None or len(p) < max_len]
+            guard(rounds, max_candidates, len(now) * len(expander.alphabet))
             kept = {p: f for p, f in expander.expand(now) if f >= min_freq} if now else {}
             rounds.append(Round(len(now) * len(expander.alphabet), len(kept), bands[-1]))
-            guard(rounds, max_candidates)
             known |= kept
             waiting |= kept
         for f in sorted({f for f in known.values() if f >= bands[-1]}, reverse=True):
@@ -190,9 +192,9 @@ def raising(expander, min_len: int, k: int, min_freq: int, max_len: int | None =
         if freq < threshold:
             continue
         if max_len is None or len(pattern) < max_len:
+            guard(rounds, max_candidates, len(expander.alphabet))
             kept = [(p, f) for p, f in expander.expand([pattern]) if f >= threshold]
             rounds.append(Round(len(expander.alphabet), len(kept), threshold))
-            guard(rounds, max_candidates)
             for e in kept:
                 heapq.heappush(heap, ((order(e) if prioritise else (e[0],)), *e))
         top.add(pattern, freq)

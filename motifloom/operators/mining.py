@@ -36,7 +36,11 @@ PATTERNS = "seq_id string, rank int, pattern string, pattern_len int, ft_freq lo
 
 
 def text_of(pattern: tuple) -> str:
-    return ("" if all(len(x) == 1 for x in pattern) else " ").join(pattern)
+    """A text that no other pattern has: single characters side by side; otherwise items set apart by spaces, their own spaces and
+    backslashes escaped, and a backslash after a lone item."""
+    if all(len(x) == 1 for x in pattern):
+        return "".join(pattern)
+    return " ".join(x.replace("\\", "\\\\").replace(" ", "\\ ") for x in pattern) + "\\" * (len(pattern) == 1)
 
 
 def packed(seq: DataFrame) -> DataFrame:
@@ -45,7 +49,7 @@ def packed(seq: DataFrame) -> DataFrame:
     return seq.groupBy("seq_id").agg(rows.alias("r")).select("seq_id", F.col("r.item").alias("items"))
 
 
-def whole_sequences(rows: DataFrame, model: ErrorModel, strategy: str, min_len: int, k: int, min_freq: int, max_len: int | None, options: dict, everything: bool, item_cap: bool = False) -> DataFrame:
+def whole_sequences(rows: DataFrame, model: ErrorModel, strategy: str, min_len: int, k: int, min_freq: int, max_len: int | None, options: dict, everything: bool, item_cap: bool = False, max_candidates: int = MAX_CANDIDATES) -> DataFrame:
     """One search per packed sequence: patterns and rounds in one table, told apart by kind."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -54,10 +58,10 @@ def whole_sequences(rows: DataFrame, model: ErrorModel, strategy: str, min_len:
             for seq_id, items in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
                 local = kernel.Local(items, model, item_cap=min_freq if item_cap else 0)
                 if everything:
-                    found, rounds = kernel.exhaustive(local, min_freq, max_len, MAX_CANDIDATES)
+                    found, rounds = kernel.exhaustive(local, min_freq, max_len, max_candidates)
                     best = sorted(found.items(), key=kernel.order)
                 else:
-                    best, rounds, _ = kernel.search(local, strategy, min_len, k, min_freq, max_len, MAX_CANDIDATES, options)
+                    best, rounds, _ = kernel.search(local, strategy, min_len, k, min_freq, max_len, max_candidates, options)
                 out += [("pattern", seq_id, i + 1, text_of(p), len(p), f, 0, 0) for i, (p, f) in enumerate(best)]
                 out += [("round", seq_id, i + 1, None, 0, r.threshold, r.candidates, r.survivors) for i, r in enumerate(rounds)]
             columns = list(zip(*out)) or [[]] * 8
@@ -136,10 +140,10 @@ def mine(
     if 0 < min_freq < 1:
         min_freq = max(2, int(min_freq * seq.count()))
     if scope == "per_sequence":
-        return split_result(whole_sequences(packed(seq), model, strategy, min_len, k, min_freq, max_len, options, everything, item_cap))
+        return split_result(whole_sequences(packed(seq), model, strategy, min_len, k, min_freq, max_len, options, everything, item_cap, max_candidates))
     sizes = seq.groupBy("seq_id").agg(F.count(F.lit(1)).alias("n")).agg(F.count(F.lit(1)).alias("seqs"), F.max("n").alias("longest")).first()
     if sizes.seqs <= 1 and (sizes.longest or 0) <= segment:
-        return split_result(whole_sequences(packed(seq), model, strategy, min_len, k, min_freq, max_len, options, everything, item_cap))
+        return split_result(whole_sequences(packed(seq), model, strategy, min_len, k, min_freq, max_len, options, everything, item_cap, max_candidates))
     expander = Segmented(seq, model, segment)
     if everything:
         found, rounds = kernel.exhaustive(expander, min_freq, max_len, max_candidates)

@@ -9,10 +9,13 @@ from pyspark.sql import functions as F
 
 
 def durable(df: DataFrame) -> DataFrame:
-    """Computes ``df`` once into the shared checkpoint folder of the session (a temporary one only where none is set)."""
+    """Computes ``df`` once into the shared checkpoint folder of the session (a temporary one only where none is set, on one machine)."""
     context = df.sparkSession.sparkContext
     if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="motifloom-"))
+        folder = context.getConf().get("spark.checkpoint.dir")
+        if not folder and context.master.split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="motifloom-"))
     return df.checkpoint(eager=True)
 
 

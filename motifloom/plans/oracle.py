@@ -60,3 +60,37 @@ NON_TRIVIAL = "nt AS (SELECT * FROM r WHERE NOT EXISTS (SELECT 1 FROM r q WHERE
 def top(k: int, min_len: int) -> str:
     order = "ft_freq DESC, pattern_len DESC, pattern"
     return f"SELECT CAST(row_number() OVER (ORDER BY {order}) AS INTEGER) AS rank, pattern, pattern_len, ft_freq FROM nt WHERE pattern_len >= {min_len} ORDER BY {order} LIMIT {k}"
+
+
+def sticky(first: int, every: int = 6, b: int = 1) -> str:
+    """A query (pos, item) of the sequence that ``sequences.events_sticky`` builds."""
+    number = f"list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1 + 5 * (event_id % {b})"
+    item = EVENT_ITEM if b == 1 else f"substr('ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz', CAST({number} + 1 AS INTEGER), 1)"
+    base = f"SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, {item} AS own, user_id FROM events QUALIFY pos <= {first}"
+    runs = f"SELECT pos, own, sum(CASE WHEN pos = 1 OR user_id % {every} = 0 THEN 1 ELSE 0 END) OVER (ORDER BY pos) AS run FROM ({base})"
+    return f"SELECT pos, first_value(own) OVER (PARTITION BY run ORDER BY pos) AS item FROM ({runs})"
+
+
+def measured(runs: list[tuple[str, str, int]], settings: list[tuple[str, str, int, int, float]], min_freq: int, kind: str, max_len: int) -> str:
+    """Candidates of a full search, its non-trivial patterns and the highest frequency of each setting.
+
+    ``runs`` are (name, query of (pos, item), tolerance), ``settings`` (setting, name of its run, min_len, k, share). A level's occurrences are the frequent
+    ones of the level before, one item longer: the earliest end of each start (insertion) or the fewest items left out (deletion).
+    """
+    ev = " UNION ALL ".join(f"SELECT '{name}' AS seq, {tolerance} AS tol, pos, item FROM ({source})" for name, source, tolerance in runs)
+    parts = [f"ev AS MATERIALIZED ({ev})", "alpha AS MATERIALIZED (SELECT DISTINCT seq, item FROM ev)", "o1 AS MATERIALIZED (SELECT seq, tol, item AS pattern, pos AS s, pos AS e, 0 AS err FROM ev)"]
+    for n in range(1, max_len + 1):
+        if n > 1 and kind == "insertion":
+            parts.append(f"o{n} AS MATERIALIZED (SELECT o.seq, o.tol, o.pattern || x.item AS pattern, o.s, min(x.pos) AS e, 0 AS err FROM o{n - 1} o SEMI JOIN f{n - 1} f ON o.seq = f.seq AND o.pattern = f.pattern JOIN ev x ON x.seq = o.seq AND x.pos > o.e AND x.pos < o.s + {n} + o.tol GROUP BY 1, 2, 3, 4)")
+        elif n > 1:
+            parts.append(f"o{n} AS MATERIALIZED (SELECT o.seq, o.tol, o.pattern || a.item AS pattern, o.s, CASE WHEN y.item = a.item THEN o.e + 1 ELSE o.e END AS e, CASE WHEN y.item = a.item THEN o.err ELSE o.err + 1 END AS err FROM o{n - 1} o SEMI JOIN f{n - 1} f ON o.seq = f.seq AND o.pattern = f.pattern JOIN alpha a ON a.seq = o.seq LEFT JOIN ev y ON y.seq = o.seq AND y.pos = o.e + 1 WHERE CASE WHEN y.item = a.item THEN o.err ELSE o.err + 1 END <= o.tol)")
+        parts.append(f"f{n} AS MATERIALIZED (SELECT seq, pattern, {n} AS len, count(*) AS freq FROM o{n} GROUP BY 1, 2 HAVING count(*) >= {min_freq})")
+    parts.append("r AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT * FROM f{n}" for n in range(1, max_len + 1)) + ")")
+    parts.append("nt AS MATERIALIZED (SELECT * FROM r WHERE NOT EXISTS (SELECT 1 FROM r q WHERE q.seq = r.seq AND q.freq = r.freq AND q.len > r.len AND contains(q.pattern, r.pattern)))")
+    parts.append("st(setting, seq, min_len, k, share) AS (VALUES " + ", ".join(f"('{a}', '{b}', {c}, {d}, {e})" for a, b, c, d, e in settings) + ")")
+    size = "SELECT seq, any_value(tol) AS tol, count(*) AS n, count(DISTINCT item) AS width FROM ev GROUP BY 1"
+    grown = f"SELECT seq, count(*) FILTER (WHERE len < {max_len}) AS grown FROM r GROUP BY 1"
+    best = "SELECT st.setting, count(nt.pattern) AS max_k, max(nt.freq) AS top_freq FROM st LEFT JOIN nt ON nt.seq = st.seq AND nt.len >= st.min_len GROUP BY 1"
+    return f"""WITH {", ".join(parts)} SELECT st.setting, CAST(z.n AS BIGINT) AS seq_len, CAST(z.width AS INTEGER) AS alphabet, CAST(z.tol AS INTEGER) AS tolerance, CAST(st.min_len AS INTEGER) AS min_len,
+CAST(CASE WHEN st.share > 0 THEN greatest(1, round_even(st.share * b.max_k, 0)) ELSE st.k END AS BIGINT) AS k, CAST(b.max_k AS BIGINT) AS max_k, CAST(z.width * (1 + coalesce(g.grown, 0)) AS BIGINT) AS candidates, CAST(b.top_freq AS BIGINT) AS top_freq
+FROM st JOIN ({size}) z ON z.seq = st.seq LEFT JOIN ({grown}) g ON g.seq = st.seq JOIN ({best}) b ON b.setting = st.setting"""

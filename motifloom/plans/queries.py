@@ -262,6 +262,11 @@ def q_ablation_stats(spark, sf_dir):
 for _name in ("vary_length", "vary_alphabet", "vary_tolerance", "vary_deletions", "vary_min_len", "vary_k", "motif_agreement"):
     QUERIES[f"q_{_name}"] = getattr(W, _name)
 
+for _name in W.EXPERIMENTS:
+    QUERIES[f"q_{_name}"] = lambda spark, sf_dir, name=_name: W.full_search(spark, sf_dir, name)
+    ORACLES[f"q_{_name}"] = W.full_search_sql(_name)
+    QUERIES[f"q_{_name}_pruning"] = lambda spark, sf_dir, name=_name: W.pruning(spark, sf_dir, name)
+
 USERS = f"ev AS (SELECT CAST(user_id AS VARCHAR) AS seq_id, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pos, {O.EVENT_ITEM} AS item FROM events)"
 
 

@@ -79,6 +79,21 @@ def events_planted(spark: SparkSession, sf_dir: str, first: int, m: int, block:
     return planted.select("seq_id", "pos", F.when(F.col("motif").isNotNull() & ~fault, F.col("motif")).otherwise(F.col("item")).alias("item"))
 
 
+def events_sticky(spark: SparkSession, sf_dir: str, first: int, every: int = 6, b: int = 1) -> DataFrame:
+    """The first events, where an item stays until an event of a user whose number is divisible by ``every``: runs of geometric length.
+
+    Long runs give few long patterns with frequencies far apart, as melodies and logs have them; independent items give none. ``b`` widens
+    the alphabet to 5 b items by ``event_id mod b``. The windows go over ``first`` rows, which bounds them.
+    """
+    events = load(spark, sf_dir, "events", "event_id", "ts", "event_type", "user_id")
+    base = numbered(events, ["ts", "event_id"], first)
+    item = initial(F.col("event_type")) if b == 1 else letter(type_number(F.col("event_type")) + 5 * F.pmod("event_id", F.lit(b)))
+    starts = F.when((F.col("pos") == 1) | (F.pmod("user_id", F.lit(every)) == 0), 1).otherwise(0)
+    runs = base.select("pos", item.alias("own"), F.sum(starts).over(Window.orderBy("pos")).alias("run"))
+    held = F.first("own").over(Window.partitionBy("run").orderBy("pos"))
+    return shaped(runs.withColumn("held", held), F.col("held"))
+
+
 def events_by_user(spark: SparkSession, sf_dir: str) -> DataFrame:
     events = load(spark, sf_dir, "events", "event_id", "ts", "event_type", "user_id")
     return shaped(partitioned(events, "user_id", ["ts", "event_id"]), initial(F.col("event_type")))
