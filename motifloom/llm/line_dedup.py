@@ -31,7 +31,7 @@ from motifloom.llm.graph import components
 
 RADIUS, SIMILARITY, NEIGHBOURS, MIN_WORDS, CHUNK_BITS = 3, 0.8, 7, 5, 14
 CHUNK = 1 << CHUNK_BITS
-SPARE_BITS, BROADCAST_ROWS = 3, 500_000
+SPARE_BITS, BROADCAST_ROWS = 6, 500_000
 #: Codes of words in the edit distance: the Unicode planes' characters below the surrogates.
 FIRST_CODE, CODES, EXACT = 0x100, 0xD800 - 0x100, 1000
 #: Bit positions 0, 16, 32, 48: one 16-bit counter each.
