@@ -29,7 +29,7 @@ from motifloom.llm.common import documents
 from motifloom.llm.words import byte_table, slices, words
 
 DEPTH, SAMPLE, UNKNOWN, MOST_BITS = 5, 1500, "und", 8.0
-BATCH_BYTES = 1 << 22
+BATCH_BYTES = 1 << 21
 
 
 def held_out(doc_id: Column, parts: int, part: int) -> Column:

@@ -38,7 +38,7 @@ from motifloom.llm.words import Words, byte_table, mix, runs, slices, words
 RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
 SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
 #: Near copies: contents and words of a block that a task holds.
-BLOCK, BLOCK_WORDS = 2048, 4_000_000
+BLOCK, BLOCK_WORDS = 1024, 1_000_000
 #: Min-hashes of 32 bits. Two texts of similarity s share none with probability (1 - s) ** LANES: 3 in a million at 0.8.
 LANES = 8
 LANE_FACTORS = (np.arange(1, LANES + 1, dtype=np.uint64) * np.uint64(0xBF58476D1CE4E5B9)) | np.uint64(1)

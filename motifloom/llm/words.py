@@ -71,7 +71,7 @@ def column_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, at - at[0]
 
 
-PIECE = 1 << 21
+PIECE = 1 << 20
 
 
 def slices(batch: pa.RecordBatch, text: int = 1, limit: int = 1 << 22):
