@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from motifloom.operators.positions import durable
+from motifloom.functions import bits as B
+from motifloom.operators import bitindex
+from motifloom.operators.positions import durable, global_positions
 
 
 def repeats_by_position_pairs(seq: DataFrame, max_len: int) -> DataFrame:
@@ -77,6 +79,39 @@ def tolerant_itemsets(tx: DataFrame, size: int, missing: int, min_support: int)
     return level.select(F.array_join("set", ",").alias("items"), "support")
 
 
+def vector_itemsets(tx: DataFrame, size: int, missing: int, min_support: int, segment: int = 8_192) -> DataFrame:
+    """(items, support): what ``tolerant_itemsets`` finds, from one bit sequence of transactions per item instead of the transactions.
+
+    Transactions are numbered and cut into segments. A set's members are joined with their bit sequences by item, and those of a segment
+    (no more than ``size``) are folded into planes: plane m marks the transactions that hold m members or more. Sets grow by equal
+    beginnings, and both parts must have the support, which never rises with growth. Item names hold no comma.
+    """
+    if not 0 <= missing < size:
+        raise ValueError("a set must hold more items than may be missing")
+    numbers = global_positions(tx.select("tx").distinct(), ["tx"])
+    index = durable(bitindex.build(tx.join(numbers, "tx").select(F.lit("all").alias("seq_id"), "pos", "item").distinct(), segment).select("seg", "item", "words"))
+    empty = F.array_repeat(F.lit(0).cast("long"), segment // B.WORD)
+    level = index.select(F.array("item").alias("set")).distinct()
+    for n in range(1, size + 1):
+        need = max(n - missing, 0)
+        if n > 1:
+            start, last = F.slice("set", 1, n - 2), F.element_at("set", -1)
+            left, right = level.select(start.alias("start"), "set"), level.select(start.alias("start"), last.alias("item"))
+            level = left.join(right, "start").filter(F.element_at("set", -1) < F.col("item")).select(F.concat("set", F.array("item")).alias("set"))
+        if need:
+            members = level.select("set", F.explode("set").alias("item")).join(index, "item")
+            folded = members.groupBy("set", "seg").agg(F.collect_list("words").alias("vectors"))
+            held = folded.select("set", B.popcount(F.aggregate("vectors", F.array(*[empty] * need), one_more(need))[need - 1]).alias("n"))
+            counted = durable(held.groupBy("set").agg(F.sum("n").alias("support")).filter(F.col("support") >= min_support))
+            level = counted if n == size else counted.select("set")
+    return level.select(F.array_join("set", ",").alias("items"), "support")
+
+
+def one_more(need: int):
+    """Planes after one more member: those with m - 1 members that have it now hold m."""
+    return lambda planes, words: F.array(*[B.bor(planes[m], B.band(planes[m - 1], words) if m else words) for m in range(need)])
+
+
 def closed_itemsets(tx: DataFrame, k: int, min_len: int, max_len: int, min_support: int) -> DataFrame:
     """(items, support): the k best-supported closed itemsets of at least ``min_len`` items; the threshold rises to the k-th support.
 

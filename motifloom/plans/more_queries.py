@@ -37,10 +37,10 @@ def q_semi_users(spark, sf_dir):
     return events.select("user_id").distinct().join(often, "user_id", "left_semi")
 
 
-@query(f"WITH {O.events(L)} SELECT a.item AS first_item, b.item AS last_item, CAST(count(DISTINCT a.pos) AS BIGINT) AS starts FROM ev a JOIN ev b ON b.pos > a.pos AND b.pos <= a.pos + 3 GROUP BY 1, 2")
+@query(f"WITH {O.events()}, step(d) AS (VALUES (1), (2), (3)) SELECT a.item AS first_item, b.item AS last_item, CAST(count(DISTINCT a.pos) AS BIGINT) AS starts FROM (SELECT pos, item, pos + d AS behind FROM ev, step) a JOIN ev b ON b.pos = a.behind GROUP BY 1, 2")
 def q_gap_join(spark, sf_dir):
     """Pairs at most three positions apart. The window is unrolled into equal keys, so the join is an equi-join."""
-    seq = S.events_global(spark, sf_dir, L)
+    seq = S.events_global(spark, sf_dir)
     ahead = seq.select(F.col("pos").alias("start"), F.col("item").alias("first_item"), F.explode(F.sequence(F.col("pos") + 1, F.col("pos") + 3)).alias("pos"))
     joined = ahead.join(seq.select("pos", F.col("item").alias("last_item")), "pos")
     return joined.groupBy("first_item", "last_item").agg(F.count_distinct("start").alias("starts"))
@@ -83,13 +83,13 @@ def q_k_fraction(spark, sf_dir):
     return shares.crossJoin(F.broadcast(most)).select("share", F.greatest(F.lit(1), F.round(F.col("share") * F.col("m"))).cast("long").alias("k"))
 
 
-VALUES = "SELECT 'all' AS seq_id, pos, item FROM (SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, substr('ABCDEFGHIJ', CAST(least(greatest(floor(value / 25.0), -1), 4) AS INTEGER) + 2, 1) AS item FROM events) WHERE pos <= 1000"
+VALUES = "SELECT 'all' AS seq_id, pos, item FROM (SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, substr('ABCDEFGHIJ', CAST(least(greatest(floor(value / 25.0), -1), 4) AS INTEGER) + 2, 1) AS item FROM events)"
 
 
 @query(f"WITH ev AS ({VALUES}) SELECT item, CAST(count(*) AS BIGINT) AS n FROM ev GROUP BY 1")
 def q_value_symbols(spark, sf_dir):
     """Numeric values as items: four bins of width 25, one below and one above."""
-    return S.value_symbols(spark, sf_dir, 1000, 0.0, 100.0, 4).groupBy("item").agg(F.count(F.lit(1)).alias("n"))
+    return S.value_symbols(spark, sf_dir, None, 0.0, 100.0, 4).groupBy("item").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("SELECT item, CAST(count(*) AS BIGINT) AS n FROM (SELECT unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS item FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0)) GROUP BY 1 HAVING count(*) >= 50")
@@ -105,14 +105,26 @@ def q_hourly_items(spark, sf_dir):
 BASKETS = "SELECT DISTINCT l_orderkey AS tx, l_returnflag || l_linestatus AS item FROM lineitem UNION SELECT DISTINCT l_orderkey, 'Q' || CAST(least(4, floor(l_quantity / 10)) AS INTEGER) FROM lineitem"
 
 
-@query(f"""WITH t AS ({BASKETS}), i AS (SELECT DISTINCT item FROM t), c AS (SELECT a.item AS a, b.item AS b, d.item AS c FROM i a JOIN i b ON a.item < b.item JOIN i d ON b.item < d.item),
-n AS (SELECT c.*, t.tx, count(*) AS hit FROM c JOIN t ON t.item IN (c.a, c.b, c.c) GROUP BY ALL) SELECT a || ',' || b || ',' || c AS items, CAST(count(*) AS BIGINT) AS support FROM n WHERE hit >= 2 GROUP BY 1 HAVING count(*) >= 400""")
-def q_tolerant_itemsets(spark, sf_dir):
-    """Sets of three items of which a transaction may miss one, grown level by level."""
+def baskets(spark, sf_dir):
     lines = load(spark, sf_dir, "lineitem", "l_orderkey", "l_returnflag", "l_linestatus", "l_quantity")
     state, size = F.concat("l_returnflag", "l_linestatus"), F.concat(F.lit("Q"), F.least(F.lit(4), F.floor(F.col("l_quantity") / 10)).cast("int").cast("string"))
-    tx = lines.select(F.col("l_orderkey").alias("tx"), F.explode(F.array(state, size)).alias("item")).distinct()
-    return baselines.tolerant_itemsets(tx, 3, 1, 400)
+    return lines.select(F.col("l_orderkey").alias("tx"), F.explode(F.array(state, size)).alias("item")).distinct()
+
+
+TOLERANT = f"""WITH t AS ({BASKETS}), i AS (SELECT DISTINCT item FROM t), c AS (SELECT a.item AS a, b.item AS b, d.item AS c FROM i a JOIN i b ON a.item < b.item JOIN i d ON b.item < d.item),
+n AS (SELECT c.*, t.tx, count(*) AS hit FROM c JOIN t ON t.item IN (c.a, c.b, c.c) GROUP BY ALL) SELECT a || ',' || b || ',' || c AS items, CAST(count(*) AS BIGINT) AS support FROM n WHERE hit >= 2 GROUP BY 1 HAVING count(*) >= 400"""
+
+
+@query(TOLERANT)
+def q_tolerant_itemsets(spark, sf_dir):
+    """Sets of three items of which a transaction may miss one, grown level by level."""
+    return baselines.tolerant_itemsets(baskets(spark, sf_dir), 3, 1, 400)
+
+
+@query(TOLERANT)
+def q_vector_itemsets(spark, sf_dir):
+    """The same sets from presence vectors."""
+    return baselines.vector_itemsets(baskets(spark, sf_dir), 3, 1, 400)
 
 
 @query()
@@ -149,10 +161,7 @@ f AS (SELECT items, n, a, b, c, count(*) AS support FROM (SELECT c.items, c.n, c
 k AS (SELECT * FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.n = f.n + 1 AND g.support = f.support AND f.a IN (g.a, g.b, g.c) AND f.b IN (g.a, g.b, g.c)))
 SELECT items, CAST(support AS BIGINT) AS support FROM k WHERE n = 2 AND support >= 50 ORDER BY support DESC, items LIMIT 10""")
 def q_closed_itemsets(spark, sf_dir):
-    lines = load(spark, sf_dir, "lineitem", "l_orderkey", "l_returnflag", "l_linestatus", "l_quantity")
-    state, size = F.concat("l_returnflag", "l_linestatus"), F.concat(F.lit("Q"), F.least(F.lit(4), F.floor(F.col("l_quantity") / 10)).cast("int").cast("string"))
-    tx = lines.select(F.col("l_orderkey").alias("tx"), F.explode(F.array(state, size)).alias("item")).distinct()
-    return baselines.closed_itemsets(tx, 10, 2, 2, 50)
+    return baselines.closed_itemsets(baskets(spark, sf_dir), 10, 2, 2, 50)
 
 
 @query(f"""WITH ev AS (SELECT conv_id AS seq_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role) AS pos, substr(role, 1, 1) AS item FROM conversations), {O.strings()}, {O.alphabet(4)},

@@ -5,9 +5,10 @@ from __future__ import annotations
 EVENT_ITEM = "upper(substr(event_type, 1, 1))"
 
 
-def events(first: int, item: str = EVENT_ITEM) -> str:
-    """CTE ev(seq_id, pos, item)."""
-    return f"ev AS (SELECT 'all' AS seq_id, pos, item FROM (SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, {item} AS item FROM events) WHERE pos <= {first})"
+def events(first: int | None = None, item: str = EVENT_ITEM) -> str:
+    """CTE ev(seq_id, pos, item), of all events or the first."""
+    some = "" if first is None else f" WHERE pos <= {first}"
+    return f"ev AS (SELECT 'all' AS seq_id, pos, item FROM (SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, {item} AS item FROM events){some})"
 
 
 def planted(first: int, m: int, block: int) -> str:

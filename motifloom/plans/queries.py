@@ -64,7 +64,7 @@ def q_complement_positions(spark, sf_dir):
     return marks(spark, sf_dir, 200).select(F.explode(B.positions(B.bnot(F.col("marks")["C"], 200))).alias("position"))
 
 
-def given_hits(kind: str, tolerance: int, first: int, patterns=None) -> str:
+def given_hits(kind: str, tolerance: int, first: int | None, patterns=None) -> str:
     patterns = patterns or GIVEN
     return f"WITH {O.events(first)}, {O.strings()}, {O.given(patterns)}, {O.hits(kind, tolerance, max(map(len, patterns)))}"
 
@@ -82,8 +82,8 @@ def column_frequency(spark, sf_dir, model, planes):
     return own.select(F.explode(F.array(*each)).alias("r")).select("r.pattern", F.length("r.pattern").alias("pattern_len"), "r.ft_freq")
 
 
-def frequency_sql(kind, tolerance):
-    return given_hits(kind, tolerance, 300) + f", {O.FREQ} SELECT p.pattern, CAST(length(p.pattern) AS INTEGER) AS pattern_len, coalesce(ft_freq, 0) AS ft_freq FROM pat p LEFT JOIN f ON p.pattern = f.pattern"
+def frequency_sql(kind, tolerance, first=300):
+    return given_hits(kind, tolerance, first) + f", {O.FREQ} SELECT p.pattern, CAST(length(p.pattern) AS INTEGER) AS pattern_len, coalesce(ft_freq, 0) AS ft_freq FROM pat p LEFT JOIN f ON p.pattern = f.pattern"
 
 
 @query(frequency_sql("insertion", 2))
@@ -106,14 +106,14 @@ def q_deletion_frequency_union(spark, sf_dir):
     return column_frequency(spark, sf_dir, ErrorModel.deletion(2), "incremental")
 
 
-@query(frequency_sql("insertion", 2).replace("pos <= 300", "pos <= 3000"))
+@query(frequency_sql("insertion", 2, None))
 def q_frequency_segments(spark, sf_dir):
-    return mining.frequencies(S.events_global(spark, sf_dir, 3000), [tuple(p) for p in GIVEN], ErrorModel.insertion(2), 512)
+    return mining.frequencies(S.events_global(spark, sf_dir), [tuple(p) for p in GIVEN], ErrorModel.insertion(2), 512)
 
 
-@query(frequency_sql("deletion", 1).replace("pos <= 300", "pos <= 3000"))
+@query(frequency_sql("deletion", 1, None))
 def q_frequency_segments_deletion(spark, sf_dir):
-    return mining.frequencies(S.events_global(spark, sf_dir, 3000), [tuple(p) for p in GIVEN], DEL, 512)
+    return mining.frequencies(S.events_global(spark, sf_dir), [tuple(p) for p in GIVEN], DEL, 512)
 
 
 @query(f"""WITH {O.events(300)}, {O.given(["CE", "PSV", "CEP", "VVSE"])}, read AS (
@@ -166,9 +166,9 @@ def q_subpattern(spark, sf_dir):
     return role_lists(spark, sf_dir).filter(P.is_subpattern(F.array(*map(F.lit, "uau")), F.col("items"))).select("conv_id")
 
 
-@query(given_hits("insertion", 1, 1000) + ", m AS (SELECT pattern, i, min(e) AS errors FROM hit GROUP BY 1, 2) SELECT m.pattern, CAST(m.i AS BIGINT) AS start, m.errors, substr(s.s, m.i, length(m.pattern) + m.errors) AS matched FROM m, s")
+@query(given_hits("insertion", 1, None) + ", m AS (SELECT pattern, i, min(e) AS errors FROM hit GROUP BY 1, 2) SELECT m.pattern, CAST(m.i AS BIGINT) AS start, m.errors, substr(s.s, m.i, length(m.pattern) + m.errors) AS matched FROM m, s")
 def q_explain_hits(spark, sf_dir):
-    return mining.hits(S.events_global(spark, sf_dir, 1000), [tuple(p) for p in GIVEN], INS, 128).drop("seq_id")
+    return mining.hits(S.events_global(spark, sf_dir), [tuple(p) for p in GIVEN], INS, 4096).drop("seq_id")
 
 
 # Miners.

@@ -186,7 +186,7 @@ def embedding_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shaped(numbered(load(spark, sf_dir, "embeddings", "vec_id", "label"), ["vec_id"]), F.col("label").cast("string"))
 
 
-def value_symbols(spark: SparkSession, sf_dir: str, first: int, low: float, high: float, bins: int) -> DataFrame:
+def value_symbols(spark: SparkSession, sf_dir: str, first: int | None, low: float, high: float, bins: int) -> DataFrame:
     """A numeric column as items: equal-width bins of an event's value."""
     events = load(spark, sf_dir, "events", "event_id", "ts", "value")
     return shaped(numbered(events, ["ts", "event_id"], first), letter(F.width_bucket("value", F.lit(low), F.lit(high), F.lit(bins)).cast("int")))

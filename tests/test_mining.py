@@ -1,9 +1,10 @@
 """Searches against brute force, layouts against each other, published effects, counts of the blueprint."""
 
 import random
+from itertools import combinations
 
 import pytest
-from motifloom.operators import kernel, mining, ranking
+from motifloom.operators import baselines, kernel, mining, ranking
 from motifloom.operators.errors import ErrorModel
 from motifloom.plans import brute
 from motifloom.sources import sequences
@@ -106,3 +107,18 @@ def test_global_positions_are_dense(spark):
     seq = sequences.lineitem_flow(spark, SF)
     got = seq.selectExpr("count(*) n", "count(distinct pos) d", "min(pos) lo", "max(pos) hi").first()
     assert got.n == got.d == got.hi and got.lo == 1
+
+
+@pytest.mark.parametrize("size,missing", [(1, 0), (2, 0), (3, 1), (4, 2)])
+def test_itemsets_by_presence_vectors(spark, size, missing):
+    r = random.Random(size)
+    sets = {100 + 7 * t: {x for x in "abcdef" if r.random() < 0.45} for t in range(150)}
+    rows = [(t, x) for t, items in sets.items() for x in items]
+    tx = spark.createDataFrame(rows + rows[:5], "tx long, item string")
+    # Anything not pruned on the way has the support at every shorter length too, so plain counting is the whole truth.
+    want = {c: sum(len(items & set(c)) >= size - missing for items in sets.values()) for c in combinations("abcdef", size)}
+    want = {",".join(c): n for c, n in want.items() if n >= 25}
+    got = baselines.vector_itemsets(tx, size, missing, 25, segment=64)
+    assert {x["items"]: x.support for x in got.collect()} == want and want
+    empty = spark.createDataFrame([], "tx long, item string")
+    assert baselines.vector_itemsets(empty, size, missing, 1, segment=64).count() == 0
