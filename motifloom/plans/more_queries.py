@@ -9,7 +9,7 @@ from motifloom.operators import mining
 from motifloom.operators.errors import ErrorModel
 from motifloom.plans import oracle as O
 from motifloom.plans import workloads as W
-from motifloom.plans.queries import INS, L, MAX_LEN, MIN_FREQ, PLANTED, all_patterns, query, sql_repeating
+from motifloom.plans.queries import EXACT, INS, L, MAX_LEN, MIN_FREQ, PLANTED, all_patterns, query, sql_repeating
 from motifloom.operators import baselines, gapjoin, metrics, ranking
 from motifloom.sources import sequences as S
 from motifloom.sources.tables import load
@@ -185,3 +185,54 @@ def q_word_operations(spark, sf_dir):
     """Operations of each recurrence to add an item to a pattern of eight."""
     rows = [(k, p, d, *metrics.word_operations(k, p, d, 8).values()) for k in ("insertion", "deletion") for p in ("direct", "incremental") for d in range(1, 5)]
     return spark.createDataFrame(rows, 'kind string, planes string, tolerance int, shifts int, ands int, ors int, nots int, bits_shifted int')
+
+
+EXACT_RUNS = f"""WITH {O.events()}, x AS (SELECT item AS a, lead(item, 1) OVER w AS b, lead(item, 2) OVER w AS c, lead(item, 3) OVER w AS d FROM ev WINDOW w AS (ORDER BY pos)),
+r AS (SELECT pattern, CAST(length(pattern) AS INTEGER) AS pattern_len, CAST(count(*) AS BIGINT) AS ft_freq FROM (SELECT a || b AS pattern FROM x UNION ALL SELECT a || b || c FROM x UNION ALL SELECT a || b || c || d FROM x) WHERE pattern IS NOT NULL GROUP BY 1 HAVING count(*) > 1)"""
+
+
+@query(EXACT_RUNS + " SELECT * FROM r")
+def q_exact_frequency(spark, sf_dir):
+    """Adjacent items, two to four of them, that occur twice or more in all events."""
+    return mining.repeating(S.events_global(spark, sf_dir), EXACT, 2, max_len=4).filter("pattern_len > 1")
+
+
+@query(EXACT_RUNS + f", {O.NON_TRIVIAL} SELECT * FROM nt")
+def q_nontrivial_anti(spark, sf_dir):
+    """Those of them that no longer one of the same frequency contains, by an anti join."""
+    return ranking.non_trivial(mining.repeating(S.events_global(spark, sf_dir), EXACT, 2, max_len=4).filter("pattern_len > 1"))
+
+
+@query(f"WITH {O.events(2000)} SELECT CAST(pos AS BIGINT) AS pos, item FROM ev")
+def q_events_prefix(spark, sf_dir):
+    """The published sequence: the first 2,000 events, a top-n and no global sort."""
+    return S.events_global(spark, sf_dir, 2000).select("pos", "item")
+
+
+@query("SELECT CAST(row_number() OVER (ORDER BY ts, event_id) AS BIGINT) AS pos, upper(substr(event_type, 1, 1)) AS item FROM events WHERE event_type IN ('click', 'purchase', 'view') AND value BETWEEN 5 AND 60 AND user_id IS NOT NULL AND NOT regexp_matches(event_type, '^p.*z')")
+def q_filter_items(spark, sf_dir):
+    """Positions among chosen items only; the filters reach the scan."""
+    events = load(spark, sf_dir, "events", "event_id", "ts", "event_type", "user_id", "value")
+    chosen = events.filter(F.col("event_type").isin("click", "purchase", "view") & F.col("value").between(5, 60) & F.col("user_id").isNotNull() & ~F.col("event_type").rlike("^p.*z"))
+    return S.shaped(S.numbered(chosen, ["ts", "event_id"]), S.initial(F.col("event_type"))).select("pos", "item")
+
+
+PER_USER = "WITH c AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2)"
+
+
+@query(PER_USER + """ SELECT user_id, event_type, CAST(n AS BIGINT) AS n, CAST(rank() OVER w AS INTEGER) AS rank, CAST(dense_rank() OVER w AS INTEGER) AS dense,
+CAST(ntile(2) OVER (PARTITION BY user_id ORDER BY n DESC, event_type) AS INTEGER) AS half, round(percent_rank() OVER w, 6) AS share FROM c WINDOW w AS (PARTITION BY user_id ORDER BY n DESC)""")
+def q_topk_ranked(spark, sf_dir):
+    """Each user's items by frequency under the four kinds of rank."""
+    counts = load(spark, sf_dir, "events", "user_id", "event_type").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
+    own = Window.partitionBy("user_id").orderBy(F.desc("n"))
+    half = F.ntile(2).over(Window.partitionBy("user_id").orderBy(F.desc("n"), "event_type"))
+    return counts.select("user_id", "event_type", "n", F.rank().over(own).alias("rank"), F.dense_rank().over(own).alias("dense"), half.alias("half"), F.round(F.percent_rank().over(own), 6).alias("share"))
+
+
+@query(PER_USER + ", t AS (SELECT user_id, sum(n) AS total FROM c GROUP BY 1) SELECT user_id, CAST(any_value(total) AS BIGINT) AS n, abs(round(-sum(n / total * log2(n / total)), 6)) AS entropy FROM c JOIN t USING (user_id) GROUP BY 1")
+def q_entropy(spark, sf_dir):
+    """Entropy in bits of each user's mix of items, in one pass over the counts."""
+    counts = load(spark, sf_dir, "events", "user_id", "event_type").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
+    summed = counts.groupBy("user_id").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.log2(F.col("n").cast("double"))).alias("bits"))
+    return summed.select("user_id", "n", F.abs(F.round(F.log2(F.col("n").cast("double")) - F.col("bits") / F.col("n"), 6)).alias("entropy"))
