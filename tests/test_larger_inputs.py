@@ -22,3 +22,13 @@ def test_lines_keep_their_numbers(spark, tmp_path):
     pq.write_table(pa.table({"doc_id": pa.array([1, 2], pa.int64()), "text": [text, None]}), tmp_path / "documents.parquet")
     want = same_as_sql(spark, tmp_path, "q_document_lines", "documents")
     assert ("0 first 0", "1 second 1", 1) in want
+
+
+def test_bigrams_of_the_sql_s_events(spark, tmp_path):
+    """The SQL counts pairs of the first 100,000 events in time; later ones are numbered, not counted."""
+    n = 100_003
+    kinds = ["view"] * 99_999 + ["click", "error", "signup", "purchase"]
+    backwards = range(n - 1, -1, -1)
+    events = {"event_id": pa.array(backwards, pa.int64()), "ts": pa.array([i // 7 for i in backwards], pa.timestamp("us")), "event_type": [kinds[i] for i in backwards]}
+    pq.write_table(pa.table(events), tmp_path / "events.parquet")
+    assert sorted(same_as_sql(spark, tmp_path, "q_bigrams", "events")) == [("V", "C", 1), ("V", "V", 99_998)]
