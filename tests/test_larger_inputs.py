@@ -32,3 +32,13 @@ def test_bigrams_of_the_sql_s_events(spark, tmp_path):
     events = {"event_id": pa.array(backwards, pa.int64()), "ts": pa.array([i // 7 for i in backwards], pa.timestamp("us")), "event_type": [kinds[i] for i in backwards]}
     pq.write_table(pa.table(events), tmp_path / "events.parquet")
     assert sorted(same_as_sql(spark, tmp_path, "q_bigrams", "events")) == [("V", "C", 1), ("V", "V", 99_998)]
+
+
+def test_word_operations_of_the_given_events(spark, tmp_path):
+    """The operations are those on the table's own bit index: its items, segments and words."""
+    n = 2500
+    kinds = ["view"] * 2000 + ["click"] * 500  # view in segments 0 and 1, click in 1 and 2
+    events = {"event_id": pa.array(range(n), pa.int64()), "ts": pa.array(range(n), pa.timestamp("us")), "event_type": kinds}
+    pq.write_table(pa.table(events), tmp_path / "events.parquet")
+    want = same_as_sql(spark, tmp_path, "q_word_operations", "events")
+    assert len(want) == 2 * 16 and ("C", "insertion", "direct", 2, 32, 96, 96, 96, 0, 54) in want
