@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from motifloom.llm import contexts as C
-from motifloom.llm.common import documents, durable, stored
+from motifloom.llm.common import documents, durable, settled, stored
 from motifloom.llm.graph import components
 from motifloom.llm.words import Words, byte_table, mix, runs, slices, words
 
@@ -502,8 +502,9 @@ def keep_one(docs: DataFrame, size: int = 5, similarity: float = 0.8, seeds: int
     A row is known by its doc_id and the hash of its text, so rows that share a null or repeated doc_id are decided each on its own text.
     """
     keys = {"row_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(LATEST)), "row_null": F.col("doc_id").isNull(), "row_text": F.xxhash64(F.col("text").cast("string"))}
-    rows = similar_rows(docs.select(F.struct(*[c.alias(n) for n, c in keys.items()]).alias("doc_id"), F.col("text").cast("string").alias("text")), size, similarity, seeds)
-    kept = rows.groupBy("root").agg(F.min(F.struct("doc_id.row_null", "doc_id.row_id", "doc_id.row_text")).alias("k")).select("k.*")
+    own = docs.select(F.struct(*[c.alias(n) for n, c in keys.items()]).alias("doc_id"), F.col("text").cast("string").alias("text"))
+    first = F.min(F.struct("doc_id.row_null", "doc_id.row_id", "doc_id.row_text")).alias("k")
+    kept = settled(lambda: similar_rows(own, size, similarity, seeds).groupBy("root").agg(first).select("k.*"))
     mine = docs.withColumns({n: c for n, c in keys.items()}).join(kept, list(keys), "left_semi")
     # Rows of one key have the same id and text.
     order = Window.partitionBy(*keys).orderBy("row_id")
