@@ -4,6 +4,7 @@ import random
 import re
 
 from motifloom.llm import line_dedup as L
+from pyspark.sql import functions as F
 
 
 
@@ -140,3 +141,30 @@ def test_equal_folded_codes_are_no_equal_words(spark, monkeypatch):
     x, y = F.col("x"), F.col("y")
     assert row.select(L.alike(x, y, L.folded(x), L.folded(y)).alias("z")).first().z is False
     assert row.select(L.alike(x, x, L.folded(x), L.folded(x)).alias("z")).first().z is True
+
+
+def test_pairs_grow_with_lines(spark):
+    """A family of near copies gives each line a few pairs a bucket, none twice, and still one group."""
+    family = variants(random.Random(5), 120, 60, 1)
+    docs = spark.createDataFrame([(k, line) for k, line in enumerate(family)], "doc_id long, text string").repartition(4)
+    distinct = L.fingerprints(docs).select("line", "sim", "size")
+    key_masks = L.masks(distinct.count())
+    found = [(r.a, r.b) for r in L.candidates(distinct, key_masks).filter("a is not null").collect()]
+    sims = {r.line: r.sim for r in distinct.collect()}
+    close = sum(((x ^ y) & (2**64 - 1)).bit_count() <= L.RADIUS for i, x in enumerate(sims.values()) for y in list(sims.values())[:i])
+    assert len(set(found)) == len(found) <= L.LINKS * len(key_masks) * len(family) < close
+    assert sum(r.n_removed for r in L.deduplicate(docs).collect()) == len(plain(spark, docs, [(k, x, "k") for k, x in enumerate(family)]))
+
+
+def test_first_shared_mask(spark):
+    key_masks = L.masks(1000)
+    rows = spark.createDataFrame([(x, k) for x in (0, 1, 1 << 20, (1 << 62) + 5, (1 << 40) + (1 << 18) + 1) for k in range(len(key_masks))], "x long, k int")
+    for r in rows.select("x", "k", L.first_shared(F.col("x"), F.col("k"), key_masks).alias("z")).collect():
+        assert r.z == all(r.x & m for m in key_masks[: r.k])
+
+
+def test_packed_majority_up_to_its_limit(spark):
+    rng = random.Random(8)
+    rows = [(n, [rng.getrandbits(64) - 2**63 if i % 3 else -1 for i in range(n)]) for n in (5, 63, 64, 126, 127)] + [(127, [-1] * 127), (126, [-1] * 63 + [0] * 63)]
+    for r in spark.createDataFrame(rows, "n int, h array<bigint>").select("n", "h", L.majority(F.col("h"), 8).alias("sim")).collect():
+        assert r.sim & (2**64 - 1) == sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in r.h) > r.n)
