@@ -39,9 +39,11 @@ RADIUS, SHINGLE, PIVOTS, BUCKET = 3, 3, 24, 2048
 SPARE_BITS, BROADCAST_ROWS, LATEST = 5, 1_000_000, (1 << 63) - 1
 #: Near copies: contents and words of a block that a task holds.
 BLOCK, BLOCK_WORDS = 1024, 1_000_000
-#: Min-hashes of 32 bits. Two texts of similarity s share none with probability (1 - s) ** LANES: 3 in a million at 0.8.
-LANES = 8
-LANE_FACTORS = (np.arange(1, LANES + 1, dtype=np.uint64) * np.uint64(0xBF58476D1CE4E5B9)) | np.uint64(1)
+#: Lanes are pairs of 64-bit min-hashes. Two texts of similarity s share none with probability (1 - s * s) ** LANES: 6 in ten million at 0.8. One
+#: min-hash is shared by many texts that have a passage in common and nothing else, two of them by few.
+LANES = 14
+#: Factors without a common multiplier: multiples of one constant give min-hashes that agree or differ together.
+LANE_FACTORS = mix(np.arange(1, 2 * LANES + 1, dtype=np.uint64) * np.uint64(0xBF58476D1CE4E5B9)) | np.uint64(1)
 #: Words of near copies are runs of letters, digits and bytes outside ASCII.
 PLAIN = byte_table(lower=True, words_only=True)
 #: Reference fingerprints: successive values of a multiplicative generator.
@@ -245,14 +247,15 @@ def sets_of(w: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def sketched(seeds: int, size: int):
-    """As ``bag_fingerprints``, and ``LANES`` min-hashes of the shingles of ``size`` words."""
+    """As ``bag_fingerprints``, and ``LANES`` pairs of min-hashes of the shingles of ``size`` words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in (part for batch in batches for part in slices(batch)):
             w = words(b.column(1), PLAIN)
             shingles, offset = sets_of(w, size)
-            least = [np.minimum.reduceat(shingles * factor, offset[:-1]) >> np.uint64(32) for factor in LANE_FACTORS]
-            lanes = pa.ListArray.from_arrays(pa.array(np.arange(b.num_rows + 1, dtype=np.int32) * LANES), pa.array(np.stack(least, axis=1).ravel().astype(np.int64)))
+            least = [np.minimum.reduceat(shingles * factor, offset[:-1]) for factor in LANE_FACTORS]
+            pairs = [mix(mix(x + np.uint64(k)) ^ y) for k, (x, y) in enumerate(zip(least[::2], least[1::2]))]
+            lanes = pa.ListArray.from_arrays(pa.array(np.arange(b.num_rows + 1, dtype=np.int32) * LANES), pa.array(np.stack(pairs, axis=1).ravel().view(np.int64)))
             for plain in bag_fingerprints(seeds)([b]):
                 yield pa.RecordBatch.from_arrays([*plain.columns, lanes], names=[*plain.schema.names, "lanes"])
 
@@ -380,9 +383,9 @@ def lane_links(seeds: int, radius: int):
 
 
 def candidate_links(heads: DataFrame, seeds: int, radius: int, most: int = BUCKET) -> DataFrame:
-    """(a, b): links whose closure holds every pair of contents that share a min-hash and are within ``radius`` bits on a fingerprint.
+    """(a, b): links whose closure holds every pair of contents that share a lane and are within ``radius`` bits on a fingerprint.
 
-    A min-hash shared by up to ``most`` contents is settled in one task, with the pivot table of each fingerprint. One shared by more (a passage
+    A lane shared by up to ``most`` contents is settled in one task, with the pivot table of each fingerprint. One shared by more (a passage
     of a large part of the corpus) is divided by the fingerprints' bit blocks; contents that share it and a block key are linked
     through the smallest of them, which is a map-side combined minimum however many they are.
     """
@@ -479,7 +482,7 @@ def similar_rows(docs: DataFrame, size: int, similarity: float, seeds: int = 3,
 
     A 64-bit fingerprint of long shingles flips far more than three bits at that similarity, so candidates come from ``seeds``
     independent fingerprints of single words (lower case, letters and digits), searched with the pivot tables among texts that share one of
-    ``LANES`` min-hashes of their shingles (long texts of one language come within three bits of one another and have none in common); every
+    ``LANES`` pairs of min-hashes of their shingles (long texts of one language come within three bits of one another and have none in common); every
     candidate pair is decided on its full sets of shingles. Equal word sequences collapse first; ``content``, the hash of the word
     sequence, stands for them, so that null and repeated doc_ids mix nothing up.
     """
